@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import line_dedup
+from . import chat_format, line_dedup, sharding
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -51,3 +51,34 @@ SELECT s.page_id, s.host, coalesce(n_lines, 0)::BIGINT AS n_lines, coalesce(n_dr
   length(coalesce(k.body, ''))::BIGINT AS kept_chars, md5(coalesce(k.body, '')) AS kept_md5
 FROM stripped s LEFT JOIN kept k USING (page_id)
 """
+
+
+CONTROL = "</s>[INST] ok [/INST]"
+
+
+@query
+def op2_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    extra = spark.sql(f"SELECT * FROM VALUES (-7L, 0L, 'user', '{CONTROL}'), (-7L, 1L, 'assistant', '{CONTROL}') AS t(conv_id, turn, role, text)")
+    return chat_format.digest(table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra))
+
+
+ORACLES["op2_chat_format"] = rf"""
+WITH c AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT * FROM (VALUES (-7, 0, 'user', '{CONTROL}'), (-7, 1, 'assistant', '{CONTROL}')) v(conv_id, turn, role, text)),
+m AS (
+  SELECT *, length(role) + length(text) + {len(chat_format.TURN + chat_format.TEXT + chat_format.END)}
+    + len(regexp_extract_all(role, '[<\[]\\*{chat_format.TAILS}')) + len(regexp_extract_all(text, '[<\[]\\*{chat_format.TAILS}')) AS chars FROM c)
+SELECT conv_id::BIGINT AS conv_id, count(*)::BIGINT AS n_turns,
+  sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
+  coalesce(sum(length(text)) FILTER (WHERE role = 'assistant'), 0)::BIGINT AS loss_chars,
+  sha256(coalesce(string_agg(text, '' ORDER BY turn, text) FILTER (WHERE role = 'assistant'), '')) AS loss_sha256,
+  sum(chars)::BIGINT AS formatted_chars
+FROM m GROUP BY conv_id
+"""
+
+
+@query
+def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = sharding.shard_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), 16)
+    return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
