@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_format, decontamination, fingerprints, language_id, line_dedup, lm_scoring, packing, sharding, simhash_dedup
+from . import chat_format, decontamination, fingerprints, language_id, line_dedup, lm_scoring, packing, sharding, simhash_dedup, suffix_dedup
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -95,6 +95,11 @@ def op5_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm_scoring.score(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+@query
+def op6_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 @query
 def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = language_id.identify(table(spark, sf_dir, "documents").select("doc_id", "text", "lang"))
