@@ -9,8 +9,8 @@ Per group of hashes (a bounded run of bytes in a task):
 
 * symbols are hashed blocks of BLOCK bytes, one starting at every byte; a suffix at i continues at i + BLOCK. With
   LENGTH = 8 BLOCK a match is 8 equal symbols, and sorting needs 8 steps instead of 400 (any order of symbols will do);
-* contexts are split into shards; each shard's suffixes are sorted once, giving its transform (the symbol before each
-  suffix) and its last-to-first mapping;
+* contexts are split into shards; each shard's suffixes are sorted once, as deep as a match is long, giving its transform
+  (the symbol before each suffix) and its last-to-first mapping;
 * shards are merged by interleave refinement: an interleave that is right for h symbols becomes one for h + 1 by dealing
   the shards' transforms, in the order of the interleave, stably to buckets of their symbols. No suffix is sorted again;
 * where a bucket boundary first appears in step h, neighbours share h - 1 symbols: the common prefixes. Blocks without
@@ -42,7 +42,7 @@ DEPTH = LENGTH // BLOCK
 WIDTH = LENGTH - K + 1
 PIECE = 1 << 19
 LONGEST_RUN = 1024
-GROUP_BYTES, SHARD_BYTES = 2 << 20, 1 << 18
+GROUP_BYTES, SHARD_BYTES = 1 << 20, 1 << 18
 _BASE = 0x9E3779B97F4A7C15
 
 
@@ -106,9 +106,22 @@ def owned_runs(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.
 
 
 def stable_order(keys: np.ndarray) -> np.ndarray:
-    """Stable order of non-negative numbers below 2**32, by two radix passes."""
-    low = np.argsort((keys & 0xFFFF).astype(np.uint16), kind="stable")
-    return low[np.argsort((keys[low] >> 16).astype(np.uint16), kind="stable")]
+    """Stable order of non-negative whole numbers: one sort of key and place packed into 64 bits."""
+    bits = max(1, int(len(keys)).bit_length())
+    packed = (keys.astype(np.int64) << bits) | np.arange(len(keys))
+    packed.sort()
+    return packed & ((1 << bits) - 1)
+
+
+def ranked(keys: np.ndarray) -> np.ndarray:
+    """Dense ranks from 0."""
+    bits = max(1, int(len(keys)).bit_length())
+    packed = (keys << bits) | np.arange(len(keys))
+    packed.sort()
+    new = np.diff(packed >> bits, prepend=-1) != 0
+    out = np.empty(len(keys), np.int64)
+    out[packed & ((1 << bits) - 1)] = np.cumsum(new) - 1
+    return out
 
 
 @dataclass
@@ -122,33 +135,30 @@ class Transform:
 
 
 def transform(symbol: np.ndarray, begin: np.ndarray) -> Transform:
-    """`symbol`: of the block at each byte, -1 where the context ends before the block does; `begin`: no block stands BLOCK bytes earlier."""
-    rank, step = symbol + 1, BLOCK
-    while step < len(rank):
+    """`symbol`: of the block at each byte, -1 where the context ends before the block does; `begin`: no block stands BLOCK bytes earlier.
+
+    Suffixes are sorted by their first DEPTH symbols, as far as matches are looked for, by doubling."""
+    rank, step = ranked(symbol + 1), BLOCK  # the ends, of which there are some in every context, have rank 0
+    while step < LENGTH:
         further = np.zeros(len(rank), np.int64)
         further[:-step] = np.where(rank[:-step] > 0, rank[step:], 0)
-        _, new = np.unique(rank * (int(rank.max()) + 1) + further, return_inverse=True)
-        new += int(symbol.min()) >= 0  # zero stays for the ends
-        if new.max() == rank.max():
-            break
-        rank, step = new, step * 2
+        rank, step = ranked(rank << int(len(rank)).bit_length() | further), step * 2
     places = stable_order(rank)
-    before = np.where(begin[places], -1, symbol[places - BLOCK])
-    ends = int((symbol < 0).sum())
-    mapping = np.full(len(places), -1)
-    with_one = np.flatnonzero(before >= 0)
-    mapping[with_one[stable_order(before[with_one])]] = ends + np.arange(len(with_one))
-    return Transform(places, before, mapping, ends)
+    inverse = np.empty(len(places), np.int64)
+    inverse[places] = np.arange(len(places))
+    earlier = places - BLOCK
+    none = begin[places]
+    return Transform(places, np.where(none, -1, symbol[earlier]), np.where(none, -1, inverse[earlier]), int((symbol < 0).sum()))
 
 
 def merge(shards: list[Transform], depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
     """(elements in merged order, shared symbols of each with the one before - capped at depth). Elements number the shards' suffixes one shard after the other."""
     base = np.cumsum([0, *(len(s.places) for s in shards)])
-    before = np.concatenate([s.before for s in shards])
-    mapping = np.concatenate([s.mapping + b for s, b in zip(shards, base)])
+    before = np.concatenate([s.before for s in shards]).astype(np.int32)
+    mapping = np.concatenate([s.mapping + b for s, b in zip(shards, base)]).astype(np.int32)
     ends = np.concatenate([np.arange(b, b + s.ends) for s, b in zip(shards, base)])
-    order = np.arange(base[-1])
-    block = np.zeros(len(order), np.int64)
+    order = np.arange(base[-1], dtype=np.int32)
+    block = np.zeros(len(order), np.int32)
     shared = np.full(len(order), depth)
     if len(order):
         shared[0] = 0
@@ -160,8 +170,8 @@ def merge(shards: list[Transform], depth: int = DEPTH) -> tuple[np.ndarray, np.n
         new = np.zeros(len(order), bool)
         new[len(ends)] = True
         new[len(ends) + 1 :] = (s[1:] != s[:-1]) | (b[1:] != b[:-1])
-        order = np.concatenate([ends, mapping[order[dealt]]])
-        block = np.cumsum(new)
+        order = np.concatenate([ends, mapping[order[dealt]]]).astype(np.int32)
+        block = np.cumsum(new, dtype=np.int32)
         shared[new & (shared == depth)] = h - 1
     return order, shared
 
