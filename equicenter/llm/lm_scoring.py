@@ -11,7 +11,8 @@ Scale. Word counts cover the whole training corpus: counted per task, summed by
 data-parallel: from common values (fitted on a bounded sample of `WARM_DOCUMENTS`) every task runs one pass of NCE over
 all its tokens, and parameters are averaged by token count - 8,500 numbers per task, summed before they are gathered.
 Lookups: the words of the highest counts, `DICT_WORDS` as words and `HASH_WORDS` as hashes at most, go to every task
-(about 30 MB, whatever the corpus); the other words' counts are joined by 64-bit hash, one row per text and word.
+(about 30 MB, whatever the corpus), as far as they are seen twice or more; all other words' counts are joined by 64-bit
+hash, one row per text and word.
 
 Defined results: null text is empty (one token, the end); repeated rows each get a row; without training rows all counts
 are zero and the base is uniform over the unseen token; an empty table gives an empty result; words are taken whole.
@@ -104,7 +105,7 @@ def vocabulary(docs: DataFrame) -> tuple[Vocabulary, DataFrame]:
             at = row["level"]
         return at
 
-    top_level, hash_level = least_level(DICT_WORDS), least_level(HASH_WORDS)
+    top_level, hash_level = least_level(DICT_WORDS), max(least_level(HASH_WORDS), 4)  # level 4: at least two
     tops = sorted(((r["n"], r["word"].encode()) for r in counts.where(level >= top_level).select("word", "n").collect()), key=lambda x: (-x[0], x[1]))
     further = counts.where((level >= hash_level) & (level < top_level)).select("h", "n").toArrow()
     h, n = (further.column(c).to_numpy() for c in ("h", "n"))
