@@ -26,7 +26,7 @@ from equicenter.plans import scratch
 
 # The template's marks, and what follows the first character of a control string.
 TURN, TEXT, END = "<|turn|>", "<|text|>", "<|end|>\n"
-TAILS = r"(?:\||/?s>|/?INST\]|/?SYS>>|</?SYS>>)"
+TAILS = r"(?:\||/?s>|/?INST\]|/?SYS>>)"  # none has a first character of another inside, so escapes do not nest
 BLOCK = 64
 
 

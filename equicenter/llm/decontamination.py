@@ -27,7 +27,7 @@ from equicenter.plans import scratch
 Q, BUDGET, BLOCK_BYTES, RUN_BYTES = 8, 0.1, 4 << 20, 1 << 20
 # ASCII letters and digits and all bytes of other characters stay
 _SPACES = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
-_BITS = 22
+_BITS, _COARSE = 22, 1 << 10
 RESULT = "doc_id long, item_id long, edits int, item_chars int, region_end int"
 
 
@@ -36,11 +36,9 @@ def normalise(text: str | None) -> bytes:
 
 
 def qgrams(raw: np.ndarray) -> np.ndarray:
-    """All 8-byte strings as numbers."""
-    one = raw.astype(np.uint64)
-    two = one[:-1] | (one[1:] << np.uint64(8))
-    four = two[:-2] | (two[2:] << np.uint64(16))
-    return four[:-4] | (four[4:] << np.uint64(32))
+    """All 8-byte strings as numbers, without copying."""
+    raw = np.ascontiguousarray(raw)
+    return np.ndarray((max(0, len(raw) - Q + 1),), "<u8", raw, 0, (1,))
 
 
 def _slot(grams: np.ndarray) -> np.ndarray:
@@ -90,45 +88,70 @@ class Index:
         return np.repeat(place, n), self.item[rows], self.at[rows]
 
     def candidates(self, raw: np.ndarray, starts: np.ndarray) -> set[tuple[int, int, int, int]]:
-        """(item, document, first diagonal, diagonals) of bands with enough shared q-grams."""
+        """(item, document, first diagonal, diagonals) of bands with enough shared q-grams of different places in the item."""
         place, item, at = self.hits(raw)
         out = set()
         if not len(place):
             return out
-        diagonal, width = place - at, 2 * (self.edits[item] + 1)
+        # a band lies in two neighbouring coarse runs of diagonals; where these have too few hits together no band has enough
+        far = max(map(len, self.raw)) + 1
+        diagonal = place - at + far
+        coarse = item * ((len(raw) + 2 * far) // _COARSE + 3) + diagonal // _COARSE + 1
+        n = np.bincount(coarse, minlength=int(coarse.max()) + 2)
+        near = n[coarse] + np.maximum(n[coarse - 1], n[coarse + 1])
+        keep = near >= self.need[item]
+        diagonal, item, at, place = diagonal[keep], item[keep], at[keep], place[keep]
+        width = 2 * (self.edits[item] + 1)
         doc = np.searchsorted(starts, place, side="right") - 1
         for shift in (0, 1):
-            moved = diagonal + shift * (width // 2) + (1 << 20)
+            moved = diagonal + shift * (width // 2)
             key = (item << 40) | (moved // width)
-            order = np.argsort(key, kind="stable")
-            cut = np.flatnonzero(np.diff(key[order], prepend=-1))
-            n = np.diff(np.append(cut, len(order)))
-            for c, k in zip(cut[n >= self.need[item[order[cut]]]], n[n >= self.need[item[order[cut]]]]):
-                rows = order[c : c + k]
-                it = int(item[rows[0]])
-                w = int(width[rows[0]])
-                lo = int(moved[rows[0]]) // w * w - shift * (w // 2) - (1 << 20)
+            order = np.lexsort((at, key))
+            k, a = key[order], at[order]
+            first = np.diff(k, prepend=-1) != 0
+            different = first | (np.diff(a, prepend=-1) != 0)
+            cut = np.flatnonzero(first)
+            if not len(cut):
+                continue
+            enough = np.add.reduceat(different.astype(int), cut) >= self.need[item[order[cut]]]
+            for c, end in zip(cut[enough], np.append(cut[1:], len(order))[enough]):
+                rows = order[c:end]
+                it, w = int(item[rows[0]]), int(width[rows[0]])
+                lo = int(moved[rows[0]]) // w * w - shift * (w // 2) - far
                 out |= {(it, int(d), lo, w) for d in np.unique(doc[rows])}
         return out
 
 
-def banded_distance(item: np.ndarray, text: np.ndarray, low: int, band: int) -> tuple[int, int]:
-    """Least edits between `item` and a region of `text` along diagonals [low, low + band), and where the region ends."""
-    far = len(item) + len(text) + 1
-    d = np.arange(low, low + band)
-    row = np.where((d >= 0) & (d <= len(text)), 0, far)
-    steps = np.arange(band)
-    for i, ch in enumerate(item):
-        j = i + d  # place in the text that a match on this diagonal reads
-        inside = (j >= 0) & (j < len(text))
-        same = np.zeros(band, bool)
-        same[inside] = text[j[inside]] == ch
-        new = np.where(inside, row + ~same, far)
-        new[:-1] = np.minimum(new[:-1], row[1:] + 1)
-        new = np.minimum.accumulate(new - steps) + steps
-        row = np.where((j + 1 >= 0) & (j + 1 <= len(text)), new, far)
-    k = int(row.argmin())
-    return int(row[k]), len(item) + low + k
+def banded_distances(items: list[np.ndarray], texts: list[np.ndarray], lows: list[int], bands: list[int]) -> list[tuple[int, int]]:
+    """For each (item, text, first diagonal, diagonals): least edits between the item and a region of the text within the band, and
+    where the region ends. All alignments advance together, one item character at a time."""
+    count, band = len(items), max(bands)
+    m = np.array([len(x) for x in items])
+    rows, steps = int(m.max()), np.arange(band)
+    far = rows + band + 1
+    # what each diagonal reads at step i is window[:, i + diagonal]
+    window = np.zeros((count, rows + band), np.uint8)
+    inside = np.zeros((count, rows + band + 1), bool)  # places that a region may begin or end at
+    pattern = np.zeros((count, rows), np.uint8)
+    for w, ok, p, x, t, low in zip(window, inside, pattern, items, texts, lows):
+        a, b = max(0, low), min(len(t), low + rows + band)
+        if b > a:
+            w[a - low : b - low] = t[a:b]
+        ok[max(0, -low) : max(0, min(len(ok), len(t) - low + 1))] = True
+        p[: len(x)] = x
+    within = steps < np.array(bands)[:, None]
+    row = np.where(within & inside[:, :band], 0, far)
+    best = np.full((count, 2), far)
+    for i in range(rows):
+        reads = inside[:, i : i + band] & inside[:, i + 1 : i + 1 + band]
+        new = np.where(reads, row + (window[:, i : i + band] != pattern[:, i : i + 1]), far)
+        new[:, :-1] = np.minimum(new[:, :-1], row[:, 1:] + 1)
+        new = np.minimum.accumulate(new - steps, axis=1) + steps
+        row = np.where(within & inside[:, i + 1 : i + 1 + band], new, far)
+        for c in np.flatnonzero(m == i + 1):
+            k = int(row[c].argmin())
+            best[c] = row[c, k], i + 1 + lows[c] + k
+    return [tuple(map(int, x)) for x in best]
 
 
 def search(index: Index, texts: list[bytes]) -> list[tuple[int, int, int, int, int]]:
@@ -138,12 +161,21 @@ def search(index: Index, texts: list[bytes]) -> list[tuple[int, int, int, int, i
     lengths = np.array([len(t) for t in texts], np.int64)
     starts = np.cumsum(lengths + 1) - lengths - 1
     best: dict[tuple[int, int], tuple[int, int]] = {}
+    todo = []
     for it, doc, low, width in sorted(index.candidates(raw, starts)):
-        edits = int(index.edits[it])
-        begin = int(starts[doc])
-        found = banded_distance(index.raw[it], raw[begin : begin + int(lengths[doc])], low - begin - edits, width + 2 * edits)
-        if found[0] <= edits:
-            best[doc, it] = min(best.get((doc, it), found), found)
+        begin, edits = int(starts[doc]), int(index.edits[it])
+        exact = texts[doc].find(index.raw[it].tobytes(), max(0, low - begin - edits), max(0, low - begin + width + edits) + len(index.raw[it]))
+        if exact >= 0:
+            best[doc, it] = min(best.get((doc, it), (1, 0)), (0, exact + len(index.raw[it])))
+        else:
+            todo.append((it, doc, low - begin - edits, width + 2 * edits))
+    for at in range(0, len(todo), 256):
+        part = todo[at : at + 256]
+        views = [raw[starts[doc] : starts[doc] + lengths[doc]] for _, doc, _, _ in part]
+        found = banded_distances([index.raw[it] for it, *_ in part], views, [x[2] for x in part], [x[3] for x in part])
+        for (it, doc, _, _), f in zip(part, found):
+            if f[0] <= index.edits[it]:
+                best[doc, it] = min(best.get((doc, it), f), f)
     for it in index.short:
         word = index.raw[it].tobytes()
         for doc, text in enumerate(texts):

@@ -48,6 +48,8 @@ def has_letter(text: str | None) -> bool:
 
 def codewords(n: int) -> np.ndarray:
     """n rows of +1/-1. Up to seven languages: all ways to split them in two; more: the best of many random codes."""
+    if not n:
+        return np.empty((0, 1), np.float32)
     if n <= 7:
         bits = [[1] + [1 if m >> j & 1 else -1 for j in range(n - 1)] for m in range(max(1, 2 ** (n - 1) - 1))]
         return np.array(bits, np.float32).T.reshape(n, -1)

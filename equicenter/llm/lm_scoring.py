@@ -268,8 +268,8 @@ def train(docs: DataFrame, v: Vocabulary, known) -> Net:
     sample = docs.join(F.broadcast(first), F.col("doc_id") == F.col("d"), "left_semi").select("doc_id", "text").limit(WARM_DOCUMENTS).collect()
     net, rng = Net(v.class_counts), np.random.default_rng(11)
     e = encode(v, [r["text"] for r in sorted(sample, key=lambda r: (str(r["doc_id"]), r["text"] or ""))])
-    for _ in range(3):
-        net.learn(e.classes, e.places, rng, batch=512)
+    for _ in range(max(3, min(60, 300_000 // max(1, len(e.places))))):  # a small sample is gone over more often
+        net.learn(e.classes, e.places, rng, batch=256)
     start = docs.sparkSession.sparkContext.broadcast(net.flat())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
