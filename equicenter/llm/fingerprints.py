@@ -75,10 +75,10 @@ def block_masks(radius: int, blocks: int) -> list[int]:
 
 def within(queries: DataFrame, stored: DataFrame, radius: int = 3, blocks: int = 6) -> DataFrame:
     """Pairs of distinct fingerprints (query_fp, fp, distance) within `radius`; both frames have a column fp."""
-    masks = F.array(*map(F.lit, block_masks(radius, blocks)))
+    masks = block_masks(radius, blocks)
 
     def tables(frame: DataFrame, name: str) -> DataFrame:
-        keyed = F.posexplode(F.transform(masks, lambda m: F.col("fp").bitwiseAND(m))).alias("table", "key")
+        keyed = F.posexplode(F.array(*(F.col("fp").bitwiseAND(F.lit(m)) for m in masks))).alias("table", "key")
         return frame.select("fp").distinct().select(F.col("fp").alias(name), keyed)
 
     distance = F.bit_count(F.col("query_fp").bitwiseXOR(F.col("fp"))).alias("distance")
