@@ -81,8 +81,12 @@ OPENED = "chunk int, guess_ix int, nth int, seq long, id long, vec array<double>
 
 def threshold_pass(chunked: DataFrame, guesses: np.ndarray, k: int, metric: str = "euclidean") -> tuple[list[State], int]:
     """Centers of every guess, and the number of rounds (scans) it took."""
+    return continued_pass(chunked, [State(float(g)) for g in guesses], k, metric)
+
+
+def continued_pass(chunked: DataFrame, states: list[State], k: int, metric: str = "euclidean") -> tuple[list[State], int]:
+    """The same, going on from states that earlier parts of the stream left."""
     spark = chunked.sparkSession
-    states = [State(float(g)) for g in guesses]
     rounds = 0
     while any(s.alive and not s.done for s in states):
         rounds += 1
