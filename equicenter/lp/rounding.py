@@ -20,7 +20,7 @@ class Residual:
 
 
 def residual(z: np.ndarray, weight: np.ndarray) -> Residual:
-    whole = np.floor(z + SNAP * np.maximum(1, z)).astype(np.int64)
+    whole = np.floor(z + SNAP + 1e-14 * z).astype(np.int64)
     over = whole.sum(1) - weight
     for u in np.flatnonzero(over > 0):  # snapping may not place more than there is
         for c in np.argsort(z[u] - whole[u])[: over[u]]:

@@ -72,7 +72,7 @@ def partition_centers(points: DataFrame, k: int, metric: str = "euclidean") -> D
         center = np.zeros(len(ids), bool)
         center[t.picked] = True
         return pa.table({
-            "part": table["part"], "id": table["id"], "vec": table["vec"], "group": table["group"],
+            "part": table["part"], "id": table["id"], "vec": table["vec"].cast(pa.list_(pa.float64())), "group": table["group"],
             "rep_ix": pa.array(t.nearest.astype(np.int32)), "rep_dist": pa.array(t.distance), "is_center": pa.array(center),
         })
 
