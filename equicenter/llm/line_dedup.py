@@ -5,7 +5,8 @@ at least `min_pages` pages) are boilerplate and go from every page of that host.
 
 Plan: lines are reduced to 64-bit hashes before the only wide aggregation (partial aggregation per task, so a hot host
 or line arrives as one row per task). A host has at most (mean lines per page / ratio) boilerplate lines, so the set
-that is joined back is one short array per host; pages are joined on host with a skew-splittable join.
+that is joined back is one short array per host. Pages are joined on host and a salt: hosts with more than a
+200th of all pages (fewer than 200, hence a list in the plan) are dealt over `SALTS` keys each, all others over one.
 
 Defined results: null text -> no lines, kept as null; null or empty host -> nothing is dropped; blank lines are never
 boilerplate; repeated rows count as pages each; a page all of whose lines are boilerplate is a copy of other pages, not
@@ -17,6 +18,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from equicenter.plans import scratch
+
 # Element names that end a line of text in HTML.
 BLOCK_TAGS = "p|div|br|hr|li|ul|ol|dl|dt|dd|nav|h[1-6]|article|aside|section|header|footer|main|title|table|tr|td|th|head|body|html|form|pre|blockquote|!doctype"
 HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+)"
@@ -36,8 +39,11 @@ def html_lines(html: Column) -> Column:
     return F.filter(F.transform(F.split(html, "\n", -1), lambda x: F.trim(x)), lambda x: x != "")
 
 
-def boilerplate(pages: DataFrame, host: Column, lines: Column, ratio: float, min_pages: int) -> DataFrame:
-    """One row per host that has any: (_ec_host, _ec_bad: array of line hashes)."""
+SALTS, HOT_SHARE = 64, 200
+
+
+def boilerplate(pages: DataFrame, totals: DataFrame, host: Column, lines: Column, ratio: float, min_pages: int) -> DataFrame:
+    """One row per host that has any: (_ec_host, _ec_bad: array of line hashes). `totals`: _ec_host, _ec_total."""
     # an array_distinct of hashes keeps one row per line and page
     hashed = F.array_distinct(F.transform(F.filter(lines, lambda x: F.trim(x) != ""), lambda x: F.xxhash64(x)))
     per_line = (
@@ -46,7 +52,6 @@ def boilerplate(pages: DataFrame, host: Column, lines: Column, ratio: float, min
         .groupBy("_ec_host", "_ec_line").agg(F.count(F.lit(1)).alias("_ec_n"))
         .where(F.col("_ec_n") >= min_pages)
     )
-    totals = pages.select(host.alias("_ec_host")).groupBy("_ec_host").agg(F.count(F.lit(1)).alias("_ec_total"))
     return (
         per_line.join(totals, "_ec_host")
         .where(F.col("_ec_n") > F.lit(ratio) * F.col("_ec_total"))
@@ -59,9 +64,16 @@ def mark_boilerplate(
 ) -> DataFrame:
     """`pages` with _ec_host, _ec_lines (array), _ec_kept (array of the lines that stay)."""
     host = F.coalesce(host, F.lit(""))
-    bad = boilerplate(pages, host, lines, ratio, min_pages)
-    with_lines = pages.withColumns({"_ec_host": host, "_ec_lines": lines})
-    out = with_lines.join(bad, "_ec_host", "left")
+    totals = scratch.keep(pages.select(host.alias("_ec_host")).groupBy("_ec_host").agg(F.count(F.lit(1)).alias("_ec_total")), "host-totals")
+    n = totals.agg(F.sum("_ec_total")).first()[0] or 0
+    hot = [r["_ec_host"] for r in totals.where(F.col("_ec_total") * HOT_SHARE > n).collect()]  # fewer than HOT_SHARE rows
+    bad = boilerplate(pages, totals, host, lines, ratio, min_pages)
+    ids = [c for c, kind in pages.dtypes if kind in ("bigint", "int")]
+    is_hot = lambda c: c.isin(hot) if hot else F.lit(False)
+    salt = F.when(is_hot(host), F.pmod(F.xxhash64(*ids), F.lit(SALTS)).cast("int")).otherwise(0) if ids else F.lit(0)
+    salts = F.when(is_hot(F.col("_ec_host")), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0))) if ids else F.array(F.lit(0))
+    with_lines = pages.withColumns({"_ec_host": host, "_ec_lines": lines, "_ec_salt": salt})
+    out = with_lines.join(bad.withColumn("_ec_salt", F.explode(salts)), ["_ec_host", "_ec_salt"], "left").drop("_ec_salt")
     stays = lambda x: (F.trim(x) == "") | ~F.array_contains("_ec_bad", F.xxhash64(x))
     kept = F.when(F.col("_ec_bad").isNull(), F.col("_ec_lines")).otherwise(F.filter("_ec_lines", stays))
     out = out.withColumn("_ec_kept", kept)
