@@ -22,8 +22,6 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from equicenter.plans import scratch
-
 Q, BUDGET, BLOCK_BYTES, RUN_BYTES = 8, 0.1, 4 << 20, 1 << 20
 # ASCII letters and digits and all bytes of other characters stay
 _SPACES = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
@@ -200,6 +198,19 @@ def blocks(benchmark: DataFrame, block_bytes: int = BLOCK_BYTES) -> Iterator[lis
         yield block
 
 
+def runs(column: pa.Array) -> Iterator[tuple[int, list[bytes]]]:
+    """(first row, normalised texts) of runs of about RUN_BYTES."""
+    texts, held, first = [], 0, 0
+    for i, text in enumerate(column):
+        texts.append(normalise(text.as_py()))
+        held += len(texts[-1])
+        if held >= RUN_BYTES:
+            yield first, texts
+            texts, held, first = [], 0, i + 1
+    if texts:
+        yield first, texts
+
+
 def matches(docs: DataFrame, items: list[tuple[int, bytes]], budget: float = BUDGET) -> DataFrame:
     known = docs.sparkSession.sparkContext.broadcast(items)
 
@@ -212,16 +223,9 @@ def matches(docs: DataFrame, items: list[tuple[int, bytes]], budget: float = BUD
             return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], names=[x.split()[0] for x in RESULT.split(", ")])
 
         for batch in batches:
-            ids, texts, held = [], [], 0
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1)):
-                ids.append(doc_id)
-                texts.append(normalise(text.as_py()))
-                held += len(texts[-1])
-                if held >= RUN_BYTES:
-                    yield report(ids, texts)
-                    ids, texts, held = [], [], 0
-            if ids:
-                yield report(ids, texts)
+            ids = batch.column(0).to_pylist()
+            for first, texts in runs(batch.column(1)):
+                yield report(ids[first : first + len(texts)], texts)
 
     return docs.select("doc_id", "text").mapInArrow(run, RESULT)
 
@@ -235,7 +239,19 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET,
     return out
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """The documents that contain no benchmark item."""
-    goes = scratch.keep(contaminated(docs, benchmark, **options).select(F.col("doc_id").alias("_ec_id")).distinct(), "contaminated")
-    return docs.join(goes, F.col("doc_id") == F.col("_ec_id"), "left_anti")
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """The documents that contain no benchmark item: one filtering pass per block, without a shuffle."""
+    at = docs.columns.index("text")
+    for items in blocks(benchmark, block_bytes):
+        known = docs.sparkSession.sparkContext.broadcast(items)
+
+        def run(batches: Iterator[pa.RecordBatch], known=known) -> Iterator[pa.RecordBatch]:
+            index = Index(known.value, budget)
+            for batch in batches:
+                for first, texts in runs(batch.column(at)):
+                    clean = np.ones(len(texts), bool)
+                    clean[[doc for doc, *_ in search(index, texts)]] = False
+                    yield batch.slice(first, len(texts)).filter(pa.array(clean))
+
+        docs = docs.mapInArrow(run, docs.schema)
+    return docs

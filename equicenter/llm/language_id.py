@@ -116,32 +116,34 @@ def train(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model:
     return fit(*sample(docs, sample_rows))
 
 
+def decide(m: Model, texts: list[str | None], ambiguous_below: float) -> tuple[list[str], np.ndarray, list[str], np.ndarray]:
+    """Language, score, runner-up and whether the two lie close, of every text."""
+    names, und = [*m.languages, "und"], len(m.languages)
+    best, second = np.full(len(texts), und), np.full(len(texts), und)
+    score, close = np.zeros(len(texts)), np.zeros(len(texts), bool)
+    rows = [i for i, t in enumerate(texts) if und and has_letter(t)]
+    if rows:
+        loss = m.losses(np.stack([features(texts[i]) for i in rows]))
+        order = np.argsort(loss, axis=1, kind="stable")
+        p = np.exp(-m.code.shape[1] * (loss - loss.min(1, keepdims=True)))
+        best[rows], score[rows] = order[:, 0], (p / p.sum(1, keepdims=True)).max(1)
+        if und > 1:
+            second[rows] = order[:, 1]
+            two = np.sort(loss, axis=1)[:, :2]
+            close[rows] = two[:, 1] - two[:, 0] < ambiguous_below
+    return [names[i] for i in best], score, [names[i] for i in second], close
+
+
 def predict(docs: DataFrame, model: Model, ambiguous_below: float = 0.05) -> DataFrame:
     """-> RESULT columns, for every row of `docs` (doc_id, text). `ambiguous_below`: gap of mean loss between the two best."""
     known = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = known.value
-        names = [*m.languages, "und"]
-        und = len(m.languages)
         for batch in batches:
             for at in range(0, batch.num_rows, 1000):
                 part = batch.slice(at, 1000)
-                texts = part.column(1).to_pylist()
-                best, second = np.full(len(texts), und), np.full(len(texts), und)
-                score, close = np.zeros(len(texts)), np.zeros(len(texts), bool)
-                rows = [i for i, t in enumerate(texts) if und and has_letter(t)]
-                if rows:
-                    loss = m.losses(np.stack([features(texts[i]) for i in rows]))
-                    order = np.argsort(loss, axis=1, kind="stable")
-                    p = np.exp(-m.code.shape[1] * (loss - loss.min(1, keepdims=True)))
-                    best[rows], score[rows] = order[:, 0], (p / p.sum(1, keepdims=True)).max(1)
-                    if und > 1:
-                        second[rows] = order[:, 1]
-                        two = np.sort(loss, axis=1)[:, :2]
-                        close[rows] = two[:, 1] - two[:, 0] < ambiguous_below
-                cols = [part.column(0), [names[i] for i in best], score, [names[i] for i in second], close]
-                yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c) for c in cols], names=["doc_id", "lang_pred", "score", "runner_up", "ambiguous"])
+                cols = [part.column(0), *map(pa.array, decide(known.value, part.column(1).to_pylist(), ambiguous_below))]
+                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "lang_pred", "score", "runner_up", "ambiguous"])
 
     return docs.select("doc_id", "text").mapInArrow(run, RESULT)
 
@@ -158,8 +160,17 @@ def identify(docs: DataFrame, folds: int = 3, held_out_fold: int = 1, **options)
     return predict(docs, model).withColumn("held_out", held_out)
 
 
-def keep_identified(docs: DataFrame, **options) -> DataFrame:
-    """The documents whose language can be told: `und` and ambiguous ones go. Rows with the same id go or stay by their own text."""
-    found = identify(docs, **options)
-    goes = found.where((F.col("lang_pred") == "und") | F.col("ambiguous")).select(F.col("doc_id").alias("_ec_id")).distinct()
-    return docs.join(goes, F.col("doc_id") == F.col("_ec_id"), "left_anti")
+def keep_identified(docs: DataFrame, folds: int = 3, held_out_fold: int = 1, ambiguous_below: float = 0.05, **options) -> DataFrame:
+    """The documents whose language can be told: `und` and ambiguous ones go. Decided row by row in one pass, without a shuffle."""
+    held_out = F.coalesce(fold(F.col("doc_id"), folds) == held_out_fold, F.lit(False))
+    known = docs.sparkSession.sparkContext.broadcast(train(docs.where(~held_out).select("doc_id", "text", "lang"), **options))
+    at = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for first in range(0, batch.num_rows, 1000):
+                part = batch.slice(first, 1000)
+                lang, _, _, close = decide(known.value, part.column(at).to_pylist(), ambiguous_below)
+                yield part.filter(pa.array((np.array(lang) != "und") & ~close))
+
+    return docs.mapInArrow(run, docs.schema)
