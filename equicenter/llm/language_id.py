@@ -94,9 +94,13 @@ def fit(x: np.ndarray, labels: list[str], rounds: int = 150, rate: float = 30.0,
 def sample(docs: DataFrame, rows: int) -> tuple[np.ndarray, list[str]]:
     """Features and labels of at most `rows` labelled documents with a letter, evenly by language."""
     labelled = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull())
-    n = max(1, labelled.select("lang").distinct().count())
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    ids = labelled.select("lang", "doc_id").withColumn("r", F.row_number().over(order)).where(F.col("r") <= max(1, rows // n))
+    counts = labelled.groupBy(F.col("lang").alias("_lang")).agg(F.count(F.lit(1)).alias("_n"))
+    n = max(1, rows // max(1, counts.count()))
+    # about four times as many as needed have a hash below this, so few rows of a language meet for their order
+    share = F.least(F.lit(1.0), 4.0 * n / F.col("_n"))
+    few = labelled.select("lang", "doc_id", F.xxhash64("doc_id").alias("_h")).join(F.broadcast(counts), F.col("lang") == F.col("_lang"))  # a row per language
+    few = few.where(F.col("_h").cast("double") <= (2 * share - 1) * F.lit(2.0**63))
+    ids = few.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("_h", "doc_id"))).where(F.col("r") <= n)
     ids = ids.select(F.col("doc_id").alias("d")).distinct().limit(rows)
     chosen = labelled.select("doc_id", "lang", "text").join(F.broadcast(ids), F.col("doc_id") == F.col("d"), "left_semi")  # at most `rows` rows
 
