@@ -16,7 +16,9 @@ Per group of hashes (a bounded run of bytes in a task):
 * where a bucket boundary first appears in step h, neighbours share h - 1 symbols: the common prefixes. Blocks without
   boundary after 8 steps are the repeated intervals; windows in a block of weight 2 or more are repeated.
 
-A hash with a single context needs no merge: its windows repeat if its weight is 2 or more.
+A hash with a single context needs no merge: its windows repeat if its weight is 2 or more. A hash with more than `CROWD`
+contexts (a huge family of near copies, each edited elsewhere) would not fit one task: there windows are counted one by
+one by their 64-bit hash, which deals a family over all tasks and finds the same windows.
 
 Defined results: null text counts as empty; matches never cross documents; texts under LENGTH bytes lose nothing;
 repeated rows are documents each (so equal texts of LENGTH bytes or more are removed whole); an empty table gives an
@@ -34,6 +36,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from equicenter.plans import scratch
 
@@ -43,6 +46,7 @@ WIDTH = LENGTH - K + 1
 PIECE = 1 << 19
 LONGEST_RUN = 1024
 GROUP_BYTES, SHARD_BYTES = 1 << 20, 1 << 18
+CROWD = 20_000
 _BASE = 0x9E3779B97F4A7C15
 
 
@@ -309,6 +313,27 @@ def repeats(what: DataFrame) -> DataFrame:
     return what.mapInArrow(run, "h long, c long, lo long, hi long")
 
 
+def counted(what: DataFrame) -> DataFrame:
+    """The same as `repeats` for crowded hashes, without bringing a hash's contexts together: windows counted by hash, runs of
+    repeated ones joined again."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = [[], [], [], [], []]
+            for h, c, weight, piece in zip(*(batch.column(i).to_pylist() for i in range(4))):
+                w = block_hashes(np.frombuffer(piece, np.uint8), LENGTH).view(np.int64)
+                for o, x in zip(out, (np.full(len(w), h), np.full(len(w), c), np.arange(len(w)), w, np.full(len(w), weight))):
+                    o.append(x)
+            yield _batch(out, ["h", "c", "i", "w", "weight"], [pa.int64()] * 5)
+
+    windows = what.select("h", "c", "weight", "bytes").mapInArrow(run, "h long, c long, i long, w long, weight long")
+    windows = scratch.keep(windows.groupBy("h", "c", "i", "w").agg(F.sum("weight").alias("weight")), "repeat-windows")
+    twice = windows.groupBy("h", "w").agg(F.sum("weight").alias("n")).where("n >= 2").drop("n")
+    order = Window.partitionBy("h", "c").orderBy("i")
+    found = windows.join(twice, ["h", "w"]).select("h", "c", "i", (F.col("i") - F.row_number().over(order)).alias("run"))
+    return found.groupBy("h", "c", "run").agg(F.min("i").alias("lo"), (F.max("i") + 1).alias("hi")).drop("run")
+
+
 def cut_out(texts: DataFrame) -> DataFrame:
     """`texts`: k1, k2, text, spans (array of first and end window). -> k1, k2, n_removed, n_spans, kept_sha256, removed (byte spans)."""
     schema = "k1 long, k2 long, n_removed long, n_spans long, kept_sha256 string, removed array<struct<start:long,end:long>>"
@@ -345,9 +370,14 @@ def remove_repeats(docs: DataFrame, with_spans: bool = False) -> DataFrame:
     texts = scratch.keep(texts, "repeat-flagged")
     pieces = scratch.keep(contexts(texts), "repeat-contexts")
     what = pieces.where(F.col("weight").isNotNull()).select("h", "c", "weight", "several", "bytes")
-    size = what.agg(F.sum(F.octet_length("bytes"))).first()[0] or 0
+    crowded = scratch.keep(what.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > CROWD).select(F.col("h").alias("_h")), "repeat-crowded")
+    busy = what.join(crowded, F.col("h") == F.col("_h"), "left_semi") if crowded.take(1) else None
+    calm = what.join(crowded, F.col("h") == F.col("_h"), "left_anti") if busy else what
+    size = calm.agg(F.sum(F.octet_length("bytes"))).first()[0] or 0
     parts = max(scratch.partitions(docs.sparkSession), size // (32 << 20))
-    found = repeats(what.repartition(parts, "h").sortWithinPartitions("h", "c"))
+    found = repeats(calm.repartition(parts, "h").sortWithinPartitions("h", "c"))
+    if busy:
+        found = found.unionByName(counted(busy))
     stand = pieces.where(F.col("k1").isNotNull()).select("k1", "k2", "start", F.col("h").alias("_h"), F.col("c").alias("_c"))
     spans = stand.join(found, (F.col("h") == F.col("_h")) & (F.col("c") == F.col("_c")))
     spans = spans.groupBy("k1", "k2").agg(F.collect_list(F.struct((F.col("start") + F.col("lo")).alias("lo"), (F.col("start") + F.col("hi")).alias("hi"))).alias("spans"))

@@ -3,6 +3,7 @@ import random
 from collections import Counter
 
 import numpy as np
+import pytest
 
 from equicenter.llm import suffix_dedup as S
 
@@ -21,7 +22,9 @@ def brute(texts):
     return out
 
 
-def test_table_against_brute_force(spark):
+@pytest.mark.parametrize("crowd", [20_000, 3, 0])
+def test_table_against_brute_force(spark, monkeypatch, crowd):
+    monkeypatch.setattr(S, "CROWD", crowd)
     rng = random.Random(4)
     words = ["".join(rng.choices("abcdeé", k=rng.randrange(1, 8))) for _ in range(400)]
     text = lambda n: " ".join(rng.choices(words, k=n))
