@@ -361,6 +361,7 @@ def _register_methods() -> None:
         "two_round_iterative": ("two_round", {"rounding": "iterative", "max_lp_vars": 400}),
         "two_round_levels": ("two_round", {"max_lp_vars": 300, "machines": 16}),
         "two_round_one_machine": ("two_round", {"machines": 1}),
+        "two_round_splits": ("two_round", {"machines": None}),
         "two_pass_step": ("two_pass", {"search": False, "eps": 1.0}),
         "two_round_cap_only": ("two_round", {"mode": "cap"}),
         "two_round_floor_only": ("two_round", {"mode": "floor"}),

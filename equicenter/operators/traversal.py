@@ -7,6 +7,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -58,7 +59,33 @@ def with_machine(points: DataFrame, machines: int, part: Column | None = None) -
     return points.withColumn("part", F.pmod(F.xxhash64("id"), F.lit(machines)).cast("int") if part is None else part.cast("int"))
 
 
-SIDECAR = "part int, id long, vec array<double>, group string, rep_ix int, rep_dist double, is_center boolean"
+SIDECAR = "part int, id long, vec array<double>, group string, rep_ix int, rep_dist double, is_center boolean, rank long, near_rank long"
+
+
+def ranks(*keys: np.ndarray) -> np.ndarray:
+    """Rank from 0 within equal leading two keys, by the other keys."""
+    order = np.lexsort(keys[::-1])
+    first = np.ones(len(order), bool)
+    first[1:] = np.any([k[order][1:] != k[order][:-1] for k in keys[:2]], axis=0)
+    at = np.arange(len(order))
+    out = np.empty(len(order), np.int64)
+    out[order] = at - np.maximum.accumulate(np.where(first, at, 0))
+    return out
+
+
+def sidecar_of(table: pa.Table, part: np.ndarray, k: int, metric: str) -> pa.Table:
+    """A machine's traversal, and every point's rank (by id, by distance) among the machine's points of its center and group: with
+    these, quotas are handed out later without bringing the machine's points together again."""
+    x, ids = matrix(table["vec"]), table["id"].to_numpy()
+    t = farthest_first_block(x, k, metric, ids)
+    center = np.zeros(len(ids), bool)
+    center[t.picked] = True
+    group = table["group"].combine_chunks().dictionary_encode().indices.to_numpy()
+    return pa.table({
+        "part": pa.array(part.astype(np.int32)), "id": table["id"], "vec": table["vec"].cast(pa.list_(pa.float64())), "group": table["group"],
+        "rep_ix": pa.array(t.nearest.astype(np.int32)), "rep_dist": pa.array(t.distance), "is_center": pa.array(center),
+        "rank": pa.array(ranks(t.nearest, group, ids)), "near_rank": pa.array(ranks(t.nearest, group, t.distance, ids)),
+    })
 
 
 def partition_centers(points: DataFrame, k: int, metric: str = "euclidean") -> DataFrame:
@@ -67,18 +94,25 @@ def partition_centers(points: DataFrame, k: int, metric: str = "euclidean") -> D
     A machine's points are one block in memory; choose the number of machines so that they fit."""
 
     def run(table: pa.Table) -> pa.Table:
-        x, ids = matrix(table["vec"]), table["id"].to_numpy()
-        t = farthest_first_block(x, k, metric, ids)
-        center = np.zeros(len(ids), bool)
-        center[t.picked] = True
-        return pa.table({
-            "part": table["part"], "id": table["id"], "vec": table["vec"].cast(pa.list_(pa.float64())), "group": table["group"],
-            "rep_ix": pa.array(t.nearest.astype(np.int32)), "rep_dist": pa.array(t.distance), "is_center": pa.array(center),
-        })
+        return sidecar_of(table, table["part"].to_numpy(), k, metric)
 
     return points.select("part", "id", "vec", "group").groupBy("part").applyInArrow(run, SIDECAR)
 
 
+def split_centers(points: DataFrame, k: int, metric: str = "euclidean") -> DataFrame:
+    """The same with the input's own splits as machines: no shuffle at all. Write the result before using it twice, as a split
+    that is read anew after a failure must not change its number."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        table = pa.Table.from_batches(held) if held else None
+        if table is not None and table.num_rows:
+            part = np.full(table.num_rows, TaskContext.get().partitionId())
+            yield from sidecar_of(table, part, k, metric).combine_chunks().to_batches()
+
+    return points.select("id", "vec", "group").mapInArrow(run, SIDECAR)
+
+
 @dataclass
 class Centers:
     ids: np.ndarray

@@ -13,7 +13,7 @@ from equicenter.functions.metrics import block
 from equicenter.lp.assign import assign
 from equicenter.lp.fair import Weighted
 from equicenter.operators import spread, summary
-from equicenter.operators.traversal import Centers, farthest_first_block, partition_centers, with_machine
+from equicenter.operators.traversal import Centers, farthest_first_block, partition_centers, split_centers, with_machine
 from equicenter.plans import scratch
 from equicenter.plans.result import FairResult
 
@@ -44,12 +44,13 @@ def weighted(g: summary.Gathered, centers: Centers, bounds: B.Bounds, metric: st
 
 
 def fair_two_round(
-    points: DataFrame, k: int, bounds: B.Bounds | None = None, *, machines: int = 10, metric: str = "euclidean", delta: float = 0.01,
+    points: DataFrame, k: int, bounds: B.Bounds | None = None, *, machines: int | None = 10, metric: str = "euclidean", delta: float = 0.01,
     guess: float | None = None, rounding: str = "flow", policy: str = "arrival", max_lp_vars: int = 50_000, part: Column | None = None,
 ) -> FairResult:
     """At most `k` centers, every cluster's group shares within bounds up to an additive slack below two points.
 
-    points: id, vec, group (several groups of a point joined by "+"). `guess`: a radius known to be at least the fair
+    points: id, vec, group (several groups of a point joined by "+"). `machines`: logical machines, by id hash, one shuffle; None:
+    the input's own splits, no shuffle. `guess`: a radius known to be at least the fair
     optimum, the program then runs at 7 times it; None searches the smallest radius that works. `policy`: which points of a
     cell go to the first center, by `arrival` (id) or `nearest` (distance to the local center). Within 9 times the fair
     optimum; with R summary levels added, 6R + 3 in place of 9 (R counts all levels)."""
@@ -58,7 +59,8 @@ def fair_two_round(
     counts = B.share_counts(points)
     bounds = bounds or B.from_counts(counts, delta)
     B.check_global(bounds, counts)
-    sidecar = scratch.keep(partition_centers(with_machine(points, machines, part), k, metric), "sidecar")
+    local = split_centers(points, k, metric) if machines is None else partition_centers(with_machine(points, machines, part), k, metric)
+    sidecar = scratch.keep(local, "sidecar")
     bottom = scratch.keep(summary.summarize(sidecar), "summary")
     tree = summary.levels(bottom, k, metric, max_lp_vars)
     g = summary.gather(tree[-1].summary)
@@ -75,8 +77,8 @@ def fair_two_round(
         "part int, rep_ix int, group string, center_ix int, amount long")
     for level, below in zip(tree[:0:-1], tree[-2::-1]):
         quota = scratch.keep(spread.descend(quota, level.parents, below.summary), "quota")
-    order = ["rep_dist", "id"] if policy == "nearest" else ["id"]
-    ranked = spread.local_rank(sidecar.select("part", "rep_ix", "group", "id", "vec", "rep_dist"), CELL, *order)
+    rank = F.col("near_rank" if policy == "nearest" else "rank").alias("rank")
+    ranked = sidecar.select("part", "rep_ix", "group", "id", "vec", rank)  # ranked where the machine's points were together
     given = spread.hand_out(ranked, spread.quota_ranges(quota, CELL), CELL)
     assignment = scratch.keep(with_distance(given, centers, metric), "assignment")
     clock["spread"] = time.perf_counter()

@@ -8,7 +8,7 @@ from equicenter.functions import bounds as B
 from equicenter.functions.metrics import block
 from equicenter.operators import ladder, spread
 from equicenter.operators import traversal as TR
-from equicenter.plans import baselines, result, two_pass, two_round
+from equicenter.plans import baselines, result, scratch, two_pass, two_round
 from equicenter.sources import tables as T
 
 
@@ -175,7 +175,7 @@ def test_policies_roundings_overlap(spark):
     x, g = random_points(10, 120)
     points = frame(spark, x, g)
     b = B.from_counts(B.share_counts(points), 0.2)
-    for options in ({"policy": "nearest"}, {"rounding": "iterative"}, {"machines": 1}, {"machines": 200}):
+    for options in ({"policy": "nearest"}, {"rounding": "iterative"}, {"machines": 1}, {"machines": 200}, {"machines": None}):
         m = result.measure(two_round.fair_two_round(points, 4, b, **options), b)
         assert m["points"] == 120 and m["max_violation"] < 7
     both = points.withColumn("group", F.concat_ws("+", "group", F.when(F.col("id") % 3 == 0, "x").otherwise("y")))
@@ -184,6 +184,17 @@ def test_policies_roundings_overlap(spark):
     assert m["points"] == 120 and m["max_violation"] <= 11
 
 
+def test_ranks_of_the_sidecar_equal_windows(spark):
+    x, g = random_points(13, 300, 3)
+    side = scratch.keep(TR.partition_centers(TR.with_machine(frame(spark, x, g), 4), 5), "side")
+    for column, order in (("rank", ["id"]), ("near_rank", ["rep_dist", "id"])):
+        window = spread.local_rank(side.select("part", "rep_ix", "group", "id", "rep_dist"), ["part", "rep_ix", "group"], *order)
+        assert sorted(side.select("id", column).collect()) == sorted(window.select("id", "rank").collect())
+    split = TR.split_centers(frame(spark, x, g).repartition(3), 5)
+    plan = split._jdf.queryExecution().executedPlan().toString()
+    assert split.count() == 300 and plan.count("Exchange") == 1  # the repartition of the test
+
+
 def test_bounds_and_errors(spark):
     x, g = random_points(11, 40)
     points = frame(spark, x, g)
@@ -228,7 +239,6 @@ def test_plans(spark, sf):
     """Vectors are out of the plan once local centers are known; bounds and ranges are broadcast, counts are partial."""
     side = TR.partition_centers(TR.with_machine(T.fx_billing(spark, sf), 4), 5)
     from equicenter.operators.summary import summarize
-    from equicenter.plans import scratch
 
     plan = summarize(scratch.keep(side, "side"))._jdf.queryExecution().executedPlan().toString()
     assert "partial_count" in plan
