@@ -51,6 +51,16 @@ def roundtrip_csv_json_orc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+@query("SELECT 5000::BIGINT AS n, 0::BIGINT AS first_id, 4999::BIGINT AS last_id")
+def source_skewed_cloud(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of the synthetic point source (a Python data source)."""
+    from equicenter.sources import clouds
+
+    clouds.register(spark)
+    cloud = spark.read.format("skewed_cloud").option("rows", 5000).load()
+    return cloud.agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("first_id"), F.max("id").alias("last_id"))
+
+
 @query(O.BILLING)
 def features_billing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return T.billing_features(spark, sf_dir).withColumn("grp", F.when(F.col("segment").isin("HOUSEHOLD", "FURNITURE"), "home").otherwise("trade"))

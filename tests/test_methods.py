@@ -251,3 +251,16 @@ def test_result_is_saved(spark, tmp_path):
     r = two_round.fair_two_round(frame(spark, x, g), 3, delta=0.3)
     r.save(str(tmp_path / "out"))
     assert spark.read.parquet(str(tmp_path / "out/assignment")).count() == 40
+
+
+def test_synthetic_clouds(spark):
+    """Skewed clouds: unfair clusters break the bounds, the two-round method keeps them, on the input's own splits."""
+    from equicenter.sources import clouds
+
+    clouds.register(spark)
+    points = spark.read.format("skewed_cloud").option("rows", 3000).option("clusters", 6).option("skew", 0.95).load()
+    assert sorted(points.select("id").collect()) == sorted(points.select("id").collect()) and points.count() == 3000
+    b = B.from_counts(B.share_counts(points), 0.2)
+    fair = result.measure(two_round.fair_two_round(points, 6, b, machines=None), b)
+    unfair = result.measure(baselines.vanilla_two_round(points, 6), b)
+    assert fair["max_violation"] < 2 < 50 < unfair["max_violation"] and fair["points"] == 3000
