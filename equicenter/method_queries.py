@@ -362,6 +362,7 @@ def _register_methods() -> None:
         "two_round_levels": ("two_round", {"max_lp_vars": 300, "machines": 16}),
         "two_round_one_machine": ("two_round", {"machines": 1}),
         "two_round_splits": ("two_round", {"machines": None}),
+        "two_round_finer": ("two_round", {"local_centers": 20}),
         "two_pass_step": ("two_pass", {"search": False, "eps": 1.0}),
         "two_round_cap_only": ("two_round", {"mode": "cap"}),
         "two_round_floor_only": ("two_round", {"mode": "floor"}),
@@ -495,6 +496,14 @@ def bench_eps(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows_frame(spark, [bench_row(f"eps {e}", "stream", "two_pass", points, 5, None, eps=e) for e in (0.25, 0.5, 1.0)], BENCH)
 
 
+@query
+def bench_local_centers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Finer summaries: 1, 2, 4 and 8 times k local centers."""
+    points = scratch.keep(T.fx_billing(spark, sf_dir), "billing")
+    vanilla = result.objective(run_method("vanilla_single", points, 10)[0].assignment)
+    return rows_frame(spark, [bench_row(f"{x} k local centers", "billing", "two_round", points, 10, vanilla, local_centers=10 * x, max_lp_vars=400_000) for x in (1, 2, 4, 8)], BENCH)
+
+
 @query
 def bench_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What each side of the bounds costs: free, cap only, floor only, both."""

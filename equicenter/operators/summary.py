@@ -55,7 +55,7 @@ def shrink(below: DataFrame, k: int, fan_in: int, metric: str) -> Level:
     return Level(scratch.keep(summary, "summary"), moved.select("part", "rep_ix", "up_part", "up_ix").distinct())
 
 
-def levels(summary: DataFrame, k: int, metric: str, max_lp_vars: int) -> list[Level]:
+def levels(summary: DataFrame, k: int, metric: str, max_lp_vars: int, local_k: int | None = None) -> list[Level]:
     """Merge machines until (summary rows) x k is at most `max_lp_vars`, or one machine is left."""
     out = [Level(summary)]
     while True:
@@ -63,7 +63,7 @@ def levels(summary: DataFrame, k: int, metric: str, max_lp_vars: int) -> list[Le
         if rows * k <= max_lp_vars or parts <= 1:
             return out
         fan_in = max(2, min(parts, -(-rows * k // max_lp_vars)))
-        out.append(shrink(out[-1].summary.withColumn("part", F.col("part").cast("int")), k, fan_in, metric))
+        out.append(shrink(out[-1].summary, local_k or k, fan_in, metric))
 
 
 @dataclass

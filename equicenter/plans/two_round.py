@@ -45,24 +45,26 @@ def weighted(g: summary.Gathered, centers: Centers, bounds: B.Bounds, metric: st
 
 def fair_two_round(
     points: DataFrame, k: int, bounds: B.Bounds | None = None, *, machines: int | None = 10, metric: str = "euclidean", delta: float = 0.01,
-    guess: float | None = None, rounding: str = "flow", policy: str = "arrival", max_lp_vars: int = 50_000, part: Column | None = None,
+    guess: float | None = None, rounding: str = "flow", policy: str = "arrival", max_lp_vars: int = 50_000, part: Column | None = None, local_centers: int | None = None,
 ) -> FairResult:
     """At most `k` centers, every cluster's group shares within bounds up to an additive slack below two points.
 
     points: id, vec, group (several groups of a point joined by "+"). `machines`: logical machines, by id hash, one shuffle; None:
     the input's own splits, no shuffle. `guess`: a radius known to be at least the fair
     optimum, the program then runs at 7 times it; None searches the smallest radius that works. `policy`: which points of a
-    cell go to the first center, by `arrival` (id) or `nearest` (distance to the local center). Within 9 times the fair
+    cell go to the first center, by `arrival` (id) or `nearest` (distance to the local center). `local_centers`: more than k local
+    centers per machine give a finer summary, hence smaller distances, for a larger program; every bound holds as with k. Within 9 times the fair
     optimum; with R summary levels added, 6R + 3 in place of 9 (R counts all levels)."""
     clock = {"began": time.perf_counter()}
     spark = points.sparkSession
+    local_k = max(k, local_centers or k)
     counts = B.share_counts(points)
     bounds = bounds or B.from_counts(counts, delta)
     B.check_global(bounds, counts)
-    local = split_centers(points, k, metric) if machines is None else partition_centers(with_machine(points, machines, part), k, metric)
+    local = split_centers(points, local_k, metric) if machines is None else partition_centers(with_machine(points, machines, part), local_k, metric)
     sidecar = scratch.keep(local, "sidecar")
     bottom = scratch.keep(summary.summarize(sidecar), "summary")
-    tree = summary.levels(bottom, k, metric, max_lp_vars)
+    tree = summary.levels(bottom, k, metric, max_lp_vars, local_k)
     g = summary.gather(tree[-1].summary)
     centers = coordinator_centers(g, k, metric)
     clock["centers"] = time.perf_counter()

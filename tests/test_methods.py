@@ -175,7 +175,7 @@ def test_policies_roundings_overlap(spark):
     x, g = random_points(10, 120)
     points = frame(spark, x, g)
     b = B.from_counts(B.share_counts(points), 0.2)
-    for options in ({"policy": "nearest"}, {"rounding": "iterative"}, {"machines": 1}, {"machines": 200}, {"machines": None}):
+    for options in ({"policy": "nearest"}, {"rounding": "iterative"}, {"machines": 1}, {"machines": 200}, {"machines": None}, {"local_centers": 16}, {"local_centers": 9, "max_lp_vars": 60}):
         m = result.measure(two_round.fair_two_round(points, 4, b, **options), b)
         assert m["points"] == 120 and m["max_violation"] < 7
     both = points.withColumn("group", F.concat_ws("+", "group", F.when(F.col("id") % 3 == 0, "x").otherwise("y")))
