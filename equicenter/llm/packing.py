@@ -153,15 +153,12 @@ def exchanged(pattern: tuple, out: tuple, into: tuple) -> tuple:
     return tuple(sorted([*items, *into], reverse=True))
 
 
-def local_search(bins: Counter, capacity: int, floor: int, most_exchanges: int = 20_000) -> Counter:
-    """Raise the sum of squared fills between underfull bins. Every exchange is improving, so the search ends by itself; beyond
-    `most_exchanges` (on patterns, not documents) the packing reached so far stands."""
+def local_search(bins: Counter, capacity: int, floor: int) -> Counter:
+    """Raise the sum of squared fills between underfull bins. Every exchange is improving, so the search ends by itself."""
     bins = Counter(bins)
     total = sum(bins.values())
     settled: set = set()
-    for _ in range(most_exchanges):
-        if total <= floor:
-            break
+    while total > floor:
         under = sorted((sum(p), p) for p, n in bins.items() if n and sum(p) < capacity)
         found = None
         for i, (fill_a, a) in enumerate(under):

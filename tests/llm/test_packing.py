@@ -86,3 +86,10 @@ def test_exchanges():
     assert P.best_transfer((4, 3), (5,), 2, 2) == (2, (4, 3), (5,))
     assert P.best_transfer((9,), (4, 3), 2, 2) == (2, (9,), (4, 3))
     assert P.exchanged((5, 3, 3), (3,), (7,)) == (7, 5, 3)
+
+
+def test_local_search_goes_on_until_nothing_improves(monkeypatch):
+    # one unit at a time, so that a bin takes 25,001 exchanges to empty
+    monkeypatch.setattr(P, "best_transfer", lambda a, b, least, most: (1, (1,), ()) if least <= 1 <= most else None)
+    monkeypatch.setattr(P, "exchanged", lambda p, out, into: tuple(x for x in [sum(p) - sum(out) + sum(into)] if x))
+    assert P.local_search(Counter({(25_001,): 1, (25_002,): 1}), 60_000, 1) == Counter({(50_003,): 1})
