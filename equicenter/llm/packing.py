@@ -21,6 +21,7 @@ from __future__ import annotations
 
 import base64
 import json
+import re
 import zlib
 from collections import Counter
 from collections.abc import Iterator
@@ -35,6 +36,8 @@ from pyspark.sql.window import Window
 from equicenter.plans import scratch
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
+#: Runs of white space (Unicode's property) that the pattern matcher would need a stack entry per character for.
+LONG_BLANK = re.compile(r"[\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]{50000,}")
 
 
 @lru_cache(maxsize=2)
@@ -42,7 +45,8 @@ def encoder(vocabulary: str):
     """text -> ids. `vocabulary`: name of a byte-level BPE file of _tokenizer_assets, without its ending.
 
     The rank file holds the same vocabulary as the JSON file and its ids are the same; special tokens of the JSON file
-    found in a text count as such, as with the tokenizers library's defaults."""
+    found in a text count as such, as with the tokenizers library's defaults. Long runs of white space are cut out where
+    the pre-tokeniser would cut them - before their last character, or whole at the end of the text - and merged directly."""
     from equicenter import _tokenizer_assets
     import tiktoken
 
@@ -51,9 +55,18 @@ def encoder(vocabulary: str):
     with open(_tokenizer_assets.path(f"{vocabulary}.tiktoken"), "rb") as f:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
     bpe = tiktoken.Encoding(vocabulary, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=special)
-    if special:
-        return lambda text: bpe.encode(text, allowed_special="all")
-    return bpe.encode_ordinary
+    plain = (lambda text: bpe.encode(text, allowed_special="all")) if special else bpe.encode_ordinary
+
+    def encode(text: str) -> list[int]:
+        ids, done = [], 0
+        for run in LONG_BLANK.finditer(text) if len(text) >= 50000 else ():
+            end = run.end() - (run.end() < len(text))
+            ids += plain(text[done : run.start()])
+            ids += bpe._core_bpe.encode_single_piece(text[run.start() : end].encode())
+            done = end
+        return ids + plain(text[done:]) if done else plain(text)
+
+    return encode
 
 
 def cut_pieces(ids: list[int], capacity: int) -> list[tuple[int, list[int]]]:
@@ -73,7 +86,7 @@ def tokenized_pieces(docs: DataFrame, *, capacity: int = 1024, end_id: int = 2,
                 part, out = batch.slice(at, 500), []
                 for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
                     for k, (start, ids) in enumerate(cut_pieces([*encode(text or ""), end_id], capacity)):
-                        out.append((doc_id, k, start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()), ids))
+                        out.append((doc_id, k, start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()), ids if with_ids else None))
                 cols = list(zip(*out)) or [()] * 6
                 kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32()))[: 6 if with_ids else 5]
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=names)

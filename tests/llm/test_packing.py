@@ -44,6 +44,18 @@ def test_packs_whole_texts_gaplessly(spark):
     check(spark, texts[:20], capacity=64)
 
 
+def test_very_long_texts(spark):
+    rng = random.Random(3)
+    texts = ["\n" * 10**6, " " * 10**6, "ab" * 500_000, "a" + " " * 60_000 + "b" + "\t" * 60_000 + "'s c\u3000", "".join(rng.choices(" \n\t\xa0\x1c", k=200_000)) + "<|endoftext|>" + " " * 70_000, "word " * 100_000]
+    check(spark, texts)
+
+
+def test_ten_million_blanks():
+    encode = P.encoder("byte_bpe_50k")
+    assert encode(" " * 10**7) == encode(" ") * 10**7
+    assert encode("\n" * 10**7 + "x") == encode("\n" * (10**7 - 1)) + encode("\nx")
+
+
 def test_empty_table(spark):
     assert P.pack_documents(spark.createDataFrame([], "doc_id long, text string")).count() == 0
 
