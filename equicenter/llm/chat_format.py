@@ -42,32 +42,17 @@ def format_blocks(conversations: DataFrame) -> DataFrame:
     """-> conv_id, block, formatted, n_turns, chars, masks (start in the block, chars, turn in the block), turns_before, chars_before."""
     role, text = (escape(F.coalesce(F.col(c), F.lit(""))) for c in ("role", "text"))
     head = F.concat(F.lit(TURN), role, F.lit(TEXT))
+    rendered = F.concat(head, text, F.lit(END))
     rows = conversations.select(
-        "conv_id",
-        F.floor(F.col("turn") / BLOCK).alias("block"),
-        F.struct(
-            "turn", "role", "text",
-            F.concat(head, text, F.lit(END)).alias("rendered"),
-            F.length(head).alias("mask_start"),
-            F.length(text).alias("mask_chars"),
-        ).alias("t"),
-    )
-    blocks = rows.groupBy("conv_id", "block").agg(F.sort_array(F.collect_list("t")).alias("ts"))
-    lengths = F.transform("ts", lambda t: F.length(t["rendered"]))
-    starts = F.transform("ts", lambda t, i: F.aggregate(F.slice("lengths", F.lit(1), i), F.lit(0), lambda a, b: a + b))
-    masks = F.filter(
-        F.transform("ts", lambda t, i: F.struct(
-            (F.element_at("starts", i + 1) + t["mask_start"]).alias("start"), t["mask_chars"].alias("chars"), i.alias("turn"),
-            F.coalesce(t["role"] == "assistant", F.lit(False)).alias("trainable"))),
-        lambda m: m["trainable"],
-    )
-    blocks = blocks.withColumn("lengths", lengths).withColumn("starts", starts).select(
-        "conv_id", "block",
-        F.array_join(F.transform("ts", lambda t: t["rendered"]), "").alias("formatted"),
-        F.size("ts").cast("long").alias("n_turns"),
-        F.aggregate("lengths", F.lit(0).cast("long"), lambda a, b: a + b).alias("chars"),
-        masks.alias("masks"),
-    )
+        "conv_id", F.floor(F.col("turn") / BLOCK).alias("block"), "turn", "role", "text", rendered.alias("rendered"), F.length(rendered).cast("long").alias("chars"),
+        F.length(head).alias("mask_start"), F.length(text).alias("mask_chars"), F.coalesce(F.col("role") == "assistant", F.lit(False)).alias("trainable"))
+    # numbered by a window over the block, which sorts and adds up a block of any number of turns in linear time
+    inside = Window.partitionBy("conv_id", "block").orderBy("turn", "role", "text")
+    numbered = rows.withColumns({"i": F.row_number().over(inside) - 1, "start": F.sum("chars").over(inside.rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.col("chars")})
+    mask = F.when(F.col("trainable"), F.struct((F.col("start") + F.col("mask_start")).cast("int").alias("start"), F.col("mask_chars").alias("chars"), F.col("i").alias("turn")))
+    blocks = numbered.select("conv_id", "block", "chars", F.struct("i", "rendered").alias("t"), mask.alias("m")).groupBy("conv_id", "block").agg(
+        F.array_join(F.transform(F.sort_array(F.collect_list("t")), lambda t: t["rendered"]), "").alias("formatted"),
+        F.count(F.lit(1)).alias("n_turns"), F.sum("chars").alias("chars"), F.sort_array(F.collect_list("m")).alias("masks"))
     blocks = scratch.keep(blocks, "chat-blocks")
     earlier = Window.partitionBy("conv_id").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     offsets = blocks.select(
@@ -118,16 +103,26 @@ def read_turns(formatted: Column) -> Column:
 
 
 def digest(conversations: DataFrame) -> DataFrame:
-    """Counts and hashes of what `format_blocks` and `examples` wrote, read back from their output."""
+    """Counts and hashes of what `format_blocks` and `examples` wrote, read back from their output.
+
+    Turns are read from the last example as a trainer sees it - its context, the mark of its turn, its target, and what
+    follows - or, without example, from the blocks. `contexts_hold`: every example's context ends where its own turn begins."""
     blocks = scratch.keep(format_blocks(conversations), "chat-formatted")
-    turns = F.transform(read_turns(F.col("formatted")), lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n")))
     joined = lambda c: F.array_join(F.transform(F.sort_array(F.collect_list(F.struct(*c))), lambda x: x[c[-1]]), "")
-    read = blocks.select("conv_id", "chars_before", turns.alias("ts"), F.length("formatted").alias("chars"))
-    whole = read.select("conv_id", "chars_before", F.size("ts").alias("n"), "chars", F.array_join("ts", "").alias("s")).groupBy("conv_id").agg(
-        F.sum("n").alias("n_turns"), F.sha2(joined(["chars_before", "s"]).cast("binary"), 256).alias("turns_sha256"), F.sum("chars").alias("formatted_chars"))
-    targets = examples(blocks).select(F.col("conv_id").alias("c"), "mask_start", unescape(F.col("target")).alias("loss"))
-    loss = targets.groupBy("c").agg(joined(["mask_start", "loss"]).alias("loss"))
-    text = F.coalesce("loss", F.lit(""))
-    return whole.join(loss, F.col("conv_id").eqNullSafe(F.col("c")), "left").select(
-        "conv_id", F.col("n_turns").cast("long").alias("n_turns"), "turns_sha256", F.length(text).cast("long").alias("loss_chars"),
-        F.sha2(text.cast("binary"), 256).alias("loss_sha256"), F.col("formatted_chars").cast("long").alias("formatted_chars"))
+    whole = blocks.groupBy("conv_id").agg(joined(["chars_before", "formatted"]).alias("s"), F.sum("chars").alias("formatted_chars"))
+    e = F.struct("mask_start", "context_chars", "target")
+    loss = examples(blocks).groupBy(F.col("conv_id").alias("c")).agg(F.sort_array(F.collect_list(e)).alias("es"))
+    header = TURN + "assistant" + TEXT
+    last = F.element_at("es", -1)
+    cut = lambda start, chars: F.substring(F.col("s"), start.cast("int"), chars.cast("int"))
+    seen = F.concat(
+        cut(F.lit(1), last["context_chars"]), F.lit(header), last["target"],
+        cut(last["mask_start"] + F.length(last["target"]) + 1, F.length("s")))
+    holds = F.forall("es", lambda x: cut(x["context_chars"] + 1, x["mask_start"] - x["context_chars"] + F.length(x["target"]) + len(END)) == F.concat(F.lit(header), x["target"], F.lit(END)))
+    turns = F.transform(read_turns(F.coalesce(F.when(F.size("es") > 0, seen), F.col("s"))), lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n")))
+    both = whole.join(loss, F.col("conv_id").eqNullSafe(F.col("c")), "left").withColumn("ts", turns)
+    text = F.coalesce(F.array_join(F.transform("es", lambda x: unescape(x["target"])), ""), F.lit(""))
+    return both.select(
+        "conv_id", F.size("ts").cast("long").alias("n_turns"), F.sha2(F.array_join("ts", "").cast("binary"), 256).alias("turns_sha256"),
+        F.length(text).cast("long").alias("loss_chars"), F.sha2(text.cast("binary"), 256).alias("loss_sha256"),
+        F.col("formatted_chars").cast("long").alias("formatted_chars"), F.coalesce(holds, F.lit(True)).alias("contexts_hold"))

@@ -2,6 +2,7 @@ import hashlib
 
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from equicenter.llm import chat_format as C
 
@@ -67,3 +68,19 @@ def test_empty_and_extra_columns(spark):
 def test_no_python_in_the_plan(spark):
     plan = C.digest(spark.createDataFrame([(1, 0, "user", "a")], SCHEMA))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
+
+
+def test_turns_come_from_the_last_context(spark, monkeypatch):
+    rows = [(1, t, ("user", "assistant")[t % 2], f"text {t}") for t in range(150)]
+    whole = C.digest(spark.createDataFrame(rows, SCHEMA)).first()
+    assert whole["contexts_hold"] and whole["n_turns"] == 150
+    real = C.examples
+    monkeypatch.setattr(C, "examples", lambda blocks: real(blocks).withColumn("context_chars", F.col("context_chars") - 1))
+    wrong = C.digest(spark.createDataFrame(rows, SCHEMA)).first()
+    assert not wrong["contexts_hold"] and wrong["turns_sha256"] != whole["turns_sha256"]
+
+
+def test_very_many_equal_turn_numbers_and_very_long_texts(spark):
+    rows = [(1, 0, "user", f"u{i:05d}") for i in range(20_000)] + [(2, None, "assistant", f"a{i:05d}") for i in range(3000)]
+    rows += [(3, 0, "user", "x" * 10**6), (3, 1, "assistant", " " * 10**6), (3, 2, "assistant", "<|end|>" * 10**5)]
+    assert got(spark, rows) == expected(rows)
