@@ -6,8 +6,8 @@ feasible if filling greedily needs no more than `shards` runs.
 
 At scale the groups stay distributed. The driver sees only a histogram of the hash order (65,536 buckets at most) and,
 level by level, 256-way refinements of those buckets in which a cut can fall for some capacity between the proven lower
-and upper bound; buckets without a possible cut stay whole, which is exact. A group larger than an even share of what
-is left (there are fewer than `shards` such groups) gets a shard of its own, the rest is cut over the other shards.
+and upper bound; buckets without a possible cut stay whole, which is exact. A group larger than an even share sets the
+capacity; the order is never left.
 
 Numbering within a shard is two-phase: rows are dealt over chunks by id hash, counted per chunk, and numbered within
 their chunk behind the sum of the chunks before; a hot group never meets in one task.
@@ -32,18 +32,15 @@ FIRST_SHIFT, STEP = 48, 8
 
 @dataclass
 class Cuts:
-    """Shard of a hash: its own shard if it is in `alone`, else the number of `starts` at or below it."""
+    """Shard of a hash: the number of `starts` at or below it."""
 
     starts: list[int] = field(default_factory=list)
-    alone: dict[int, int] = field(default_factory=dict)
     capacity: int = 0
 
     def shard(self, key: Column) -> Column:
         at = F.lit(0)
         for start in self.starts:
             at = at + (key >= F.lit(start)).cast("int")
-        for own, shard in self.alone.items():
-            at = F.when(key == F.lit(own), F.lit(shard)).otherwise(at)
         return at.cast("int")
 
 
@@ -107,36 +104,25 @@ def segments_with_cuts(sizes: np.ndarray, counts: np.ndarray, shards: int, large
 def plan(groups: DataFrame, shards: int) -> Cuts:
     """`groups`: key long (unique), size long."""
     out = Cuts()
-    tops = groups.orderBy(F.desc("size"), "key").limit(shards).collect()  # no other group can exceed an even share
-    total = groups.agg(F.sum("size")).first()[0] or 0
-    for row in tops:
-        left = shards - len(out.alone)
-        if left > 1 and row["size"] * left > total:
-            out.alone[row["key"]] = left - 1
-            total -= row["size"]
-        else:
-            break
-    left = shards - len(out.alone)
-    rest = groups.where(~F.col("key").isin(list(out.alone))) if out.alone else groups
-    largest = next((r["size"] for r in tops if r["key"] not in out.alone), 0)
+    largest = groups.agg(F.max("size")).first()[0] or 0
 
     def histogram(frame: DataFrame, shift: int) -> list[tuple[int, int, int, int]]:
         rows = frame.groupBy(F.shiftright("key", shift).alias("b")).agg(F.sum("size").alias("s"), F.count(F.lit(1)).alias("n")).collect()
         return [(r["b"] << shift, shift, r["s"], r["n"]) for r in rows]
 
-    segments = sorted(histogram(rest, FIRST_SHIFT))
+    segments = sorted(histogram(groups, FIRST_SHIFT))
     while segments:
         sizes, counts = (np.array([s[i] for s in segments], dtype=np.int64) for i in (2, 3))
-        may = segments_with_cuts(sizes, counts, left, largest)
+        may = segments_with_cuts(sizes, counts, shards, largest)
         todo = [s for s, m in zip(segments, may) if m and s[1] > 0]
         if not todo:
-            starts, out.capacity = cut(sizes, left)
+            starts, out.capacity = cut(sizes, shards)
             out.starts = [segments[i][0] for i in starts]
             break
         shift = max(s[1] for s in todo)
         now = {s[0]: s for s in todo if s[1] == shift}
-        wanted = rest.sparkSession.createDataFrame([(k >> shift,) for k in now], "w long")
-        part = rest.join(F.broadcast(wanted), F.shiftright("key", shift) == F.col("w"), "left_semi")  # 65,536 rows at most
+        wanted = groups.sparkSession.createDataFrame([(k >> shift,) for k in now], "w long")
+        part = groups.join(F.broadcast(wanted), F.shiftright("key", shift) == F.col("w"), "left_semi")  # 65,536 rows at most
         segments = sorted([s for s in segments if s[0] not in now or s[1] != shift] + histogram(part, max(0, shift - STEP)))
     return out
 

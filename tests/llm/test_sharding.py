@@ -51,11 +51,13 @@ def test_even_loads(spark):
     assert max(load) - min(load) <= 0.02 * sum(load) / 16
 
 
-def test_hot_group_gets_its_own_shard(spark):
+def test_hot_group_sets_the_capacity_and_the_order_holds(spark):
     rng = random.Random(3)
     load = laws(spark, ["hot text"] * 800 + ["x" * rng.randrange(1, 30) + str(i) for i in range(800)])
-    rest = sorted(load)[:-1]
-    assert max(load) == 800 * 9 and max(rest) - min(rest) < 0.2 * np.mean(rest)
+    assert max(load) == 800 * 9
+    df = spark.createDataFrame([("hot text",)] * 800 + [(f"t{i}",) for i in range(800)], "text string").withColumn("doc_id", F.monotonically_increasing_id())
+    found = S.shard_documents(df).join(df, "doc_id").select("shard", F.xxhash64("text").alias("key")).distinct().orderBy("key").collect()
+    assert [r["shard"] for r in found] == sorted(r["shard"] for r in found)
 
 
 def test_coarse_plan_equals_exact_plan(spark):
@@ -70,3 +72,8 @@ def test_empty_few_and_repeated(spark):
     assert S.shard_documents(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     out = S.shard_documents(spark.createDataFrame([(1, "a"), (1, "a"), (None, None)], "doc_id long, text string"))
     assert out.count() == 3 and out.select(F.countDistinct("shard", "slot")).first()[0] == 3
+
+
+def test_very_long_texts(spark):
+    load = laws(spark, ["a" * 10**6, " " * 10**6, *(f"text {i}" for i in range(100))])
+    assert max(load) == 10**6 + 1
