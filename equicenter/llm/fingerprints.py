@@ -8,8 +8,8 @@ Lookup: 64 bits are cut into `blocks` blocks. Fingerprints within a radius r agr
 for every choice of blocks - r blocks there is one table keyed by these blocks; equal keys are candidates, verified by
 counting differing bits. Equal fingerprints are one row of each table. No pairs within a group of copies are made.
 
-Defined results: null and blank texts have fingerprint 0; repeated rows each get a row; an empty table gives an empty
-result. Long texts are read whole.
+Defined results: null and blank texts have fingerprint 0; repeated rows each get a row, ordered by text among themselves;
+null ids come before all others; an empty table gives an empty result. Long texts are read whole.
 """
 
 from __future__ import annotations
@@ -86,6 +86,13 @@ def within(queries: DataFrame, stored: DataFrame, radius: int = 3, blocks: int =
     return pairs.where(F.col("distance") <= radius).distinct()
 
 
+def near_counts(fps: DataFrame, queries: DataFrame, radius: int = 3, blocks: int = 6) -> DataFrame:
+    """`fps`, `queries`: fp. -> query_fp, n: rows of `fps` within the radius of each fingerprint asked for, itself included."""
+    counts = scratch.keep(fps.groupBy("fp").agg(F.count(F.lit(1)).alias("n")), "fingerprint-counts")
+    asked = scratch.keep(queries.select("fp").distinct(), "fingerprint-queries")
+    return within(asked, counts, radius, blocks).join(counts, "fp").groupBy("query_fp").agg(F.sum("n").alias("n"))
+
+
 def likeness(a, b):
     return 1 - F.bit_count(a.bitwiseXOR(b)) / F.lit(64.0)
 
@@ -96,7 +103,8 @@ def with_next(docs: DataFrame, rows, schema: str, rows_per_range: int = 2000, mo
     Ids are cut into ranges; the first document of a range is also sent to the range before it, as a guest. Within a range
     documents come sorted, one after the other, so a task holds two texts at a time. The driver sees one id per range."""
     spark = docs.sparkSession
-    ids = docs.select(F.col("doc_id").alias("d")).where("d IS NOT NULL")
+    first_id = np.iinfo(np.int64).min  # stands for null in the order
+    ids = docs.select(F.coalesce("doc_id", F.lit(first_id)).alias("d"))
     ranges = max(1, min(most_ranges, ids.count() // rows_per_range))
     cuts = np.array(sorted(set(ids.agg(F.percentile_approx("d", [i / ranges for i in range(1, ranges)], 10 * ranges)).first()[0] or [])) if ranges > 1 else [], dtype=np.int64)
 
@@ -117,7 +125,7 @@ def with_next(docs: DataFrame, rows, schema: str, rows_per_range: int = 2000, mo
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            d = batch.column(0).fill_null(np.iinfo(np.int64).min).to_numpy(zero_copy_only=False)
+            d = batch.column(0).fill_null(first_id).to_numpy(zero_copy_only=False)
             is_guest = np.flatnonzero(np.isin(d, guests)).astype(np.int64)
             rows = pa.array(np.concatenate([np.arange(len(d)), is_guest]))
             b = np.concatenate([ranges_of(d), to[np.searchsorted(guests, d[is_guest])] if len(guests) else []]).astype(np.int32)
@@ -155,8 +163,11 @@ def edited(text: str, following: str) -> str:
     return text[: len(text) - k] + following[:k]
 
 
-def edit_study(docs: DataFrame) -> DataFrame:
-    """-> doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next."""
+def edit_study(docs: DataFrame, every: int = 100, radius: int = 3) -> DataFrame:
+    """-> doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next, n_within.
+
+    n_within: for ids divisible by `every`, the other documents whose fingerprint lies within `radius` bits, found by the
+    block tables among all documents; null for other ids."""
 
     def rows(pairs):
         waiting = None
@@ -171,8 +182,13 @@ def edit_study(docs: DataFrame) -> DataFrame:
                 waiting = None
 
     found = with_next(docs, rows, "doc_id long, n_chars long, edited_sha256 string, fp long, edited_fp long, next_fp long")
+    found = scratch.keep(found, "fingerprint-study")
+    is_query = F.coalesce(F.col("doc_id") % every == 0, F.lit(False))
+    near = near_counts(found.select("fp"), found.where(is_query).select("fp"), radius)
+    asked = found.where(is_query).join(near, F.col("fp") == F.col("query_fp")).drop("query_fp").withColumn("n_within", F.col("n") - 1).drop("n")
+    found = found.where(~is_query).withColumn("n_within", F.lit(None).cast("long")).unionByName(asked)
     return found.select(
         "doc_id", "n_chars", "edited_sha256",
         hexed(F.col("fp")).alias("fingerprint"), hexed(F.col("edited_fp")).alias("edited_fingerprint"),
-        likeness(F.col("fp"), F.col("edited_fp")).alias("near_edited"), likeness(F.col("fp"), F.col("next_fp")).alias("near_next"),
+        likeness(F.col("fp"), F.col("edited_fp")).alias("near_edited"), likeness(F.col("fp"), F.col("next_fp")).alias("near_next"), "n_within",
     )

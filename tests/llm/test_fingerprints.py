@@ -51,3 +51,33 @@ def test_small_tables(spark):
     assert P.edit_study(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     twice = P.edit_study(spark.createDataFrame([(1, "a b"), (1, "a b"), (2, "c")], "doc_id long, text string"))
     assert twice.count() == 3
+
+
+def test_lookup_in_the_study(spark):
+    rng = random.Random(9)
+    base = [rng.choice("abcdefghij") + str(rng.randrange(99)) for _ in range(400)]
+    texts = []
+    for i in range(40):
+        w = base[:]
+        for _ in range(i // 8):
+            w[rng.randrange(400)] = "z"
+        texts.append(" ".join(w))
+    rows = [(i * 50, x) for i, x in enumerate(texts)] + [(None, texts[0])]
+    fps = [P.fingerprint(x) for _, x in rows]
+    out = P.edit_study(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    for r in out:
+        if r["doc_id"] is None or r["doc_id"] % 100:
+            assert r["n_within"] is None
+        else:
+            own = fps[r["doc_id"] // 50]
+            assert r["n_within"] == sum(((own ^ f) & (2**64 - 1)).bit_count() <= 3 for f in fps) - 1
+    assert len(out) == 41 and max(r["n_within"] or 0 for r in out) > 5
+
+
+def test_null_ids_and_very_long_texts(spark):
+    rows = [(None, "b"), (None, "a"), (None, "c")]
+    for more in ([], [(3, "d " * 500_000), (4, " " * 10**6), (5, "e" * 10**6)]):
+        out = P.edit_study(spark.createDataFrame(rows + more, "doc_id long, text string")).collect()
+        assert len(out) == len(rows + more)
+    same = {r["doc_id"]: r for r in out}
+    assert same[5]["n_chars"] == 10**6 and same[4]["fingerprint"] == "0" * 16
