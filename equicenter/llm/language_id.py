@@ -4,8 +4,8 @@ Every language gets a codeword; one binary classifier per bit (logistic regressi
 frequencies of the whole text) predicts it. Decoding weighs each bit's logistic loss by how well the bit was learned and
 chooses the codeword with the least total loss; a text whose two best codewords lie close is flagged as ambiguous.
 
-Fitting uses a bounded sample: at most `sample_rows` labelled rows in all, shared evenly by the languages, those with the
-smallest id hashes. Their feature vectors (8 KB each) are all the driver sees. Prediction covers every row and its whole
+Fitting uses a bounded sample: at most `sample_rows` labelled rows in all (or one of each language, if there are more
+languages), shared evenly by the languages, those with the smallest hashes of id and text; equal rows count once. Their feature vectors (8 KB each) are all the driver sees. Prediction covers every row and its whole
 text, one pass, no shuffle.
 
 Defined results: null text or text without a letter -> `und`, score 0; without any labelled row everything is `und`;
@@ -98,11 +98,12 @@ def sample(docs: DataFrame, rows: int) -> tuple[np.ndarray, list[str]]:
     n = max(1, rows // max(1, counts.count()))
     # about four times as many as needed have a hash below this, so few rows of a language meet for their order
     share = F.least(F.lit(1.0), 4.0 * n / F.col("_n"))
-    few = labelled.select("lang", "doc_id", F.xxhash64("doc_id").alias("_h")).join(F.broadcast(counts), F.col("lang") == F.col("_lang"))  # a row per language
-    few = few.where(F.col("_h").cast("double") <= (2 * share - 1) * F.lit(2.0**63))
-    ids = few.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("_h", "doc_id"))).where(F.col("r") <= n)
-    ids = ids.select(F.col("doc_id").alias("d")).distinct().limit(rows)
-    chosen = labelled.select("doc_id", "lang", "text").join(F.broadcast(ids), F.col("doc_id") == F.col("d"), "left_semi")  # at most `rows` rows
+    labelled = labelled.select("doc_id", "lang", "text", F.xxhash64("doc_id", "text").alias("_h"))
+    few = labelled.select("lang", "_h").join(F.broadcast(counts), F.col("lang") == F.col("_lang"))  # a row per language
+    few = few.where(F.col("_h").cast("double") <= (2 * share - 1) * F.lit(2.0**63)).select("lang", "_h").distinct()
+    few = few.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("_h"))).where(F.col("r") <= n).select(F.col("lang").alias("_l"), F.col("_h").alias("_k"))
+    chosen = labelled.join(F.broadcast(few), (F.col("_h") == F.col("_k")) & (F.col("lang") == F.col("_l")), "left_semi")  # bounded as above
+    chosen = chosen.groupBy("lang", "_h").agg(F.first("text").alias("text")).select(F.col("_h").alias("doc_id"), "lang", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

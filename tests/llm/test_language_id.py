@@ -74,3 +74,16 @@ def test_no_labels_one_language_and_empty(spark):
     out = L.identify(frame(spark, [(i, "abc def", "en") for i in range(10)])).collect()
     assert {r["lang_pred"] for r in out} == {"en"}
     assert L.identify(frame(spark, rows(5)).limit(0)).count() == 0
+
+
+def test_more_languages_than_sample_rows(spark):
+    docs = [(i, f"{chr(97 + i % 12) * 3} {chr(98 + i % 12) * 4} word", f"l{i % 12:02d}") for i in range(120)]
+    x, labels = L.sample(spark.createDataFrame(docs, "doc_id long, text string, lang string"), 5)
+    assert len(set(labels)) == 12 and len(labels) == 12 and len(x) == 12
+
+
+def test_repeated_rows_are_learned_once_and_long_texts_are_read(spark):
+    docs = [(1, "same text here", "en")] * 50 + [(2, "andere worte", "de"), (3, "x" * 10**6, "xx"), (4, " " * 10**6, "en")]
+    df = spark.createDataFrame(docs, "doc_id long, text string, lang string")
+    assert len(L.sample(df, 100)[1]) == 3
+    assert L.predict(df, L.train(df)).count() == 53
