@@ -8,7 +8,7 @@ c, n, v: the word's, the class's tokens and the class's words in training; unsee
 probabilities of all tokens sum to 1, and batched matrix products over 256 classes give them.
 
 Scale. Word counts cover the whole training corpus: counted per task, summed by word, kept as a table. Training is
-data-parallel: from common values (fitted on a bounded sample of `WARM_DOCUMENTS`) every task runs one pass of NCE over
+data-parallel: from common values (fitted on a bounded sample: `WARM_DOCUMENTS` texts of `WARM_BYTES` at most) every task runs one pass of NCE over
 all its tokens, and parameters are averaged by token count - 8,500 numbers per task, summed before they are gathered.
 Lookups: the words of the highest counts, `DICT_WORDS` as words and `HASH_WORDS` as hashes at most, go to every task
 (about 30 MB, whatever the corpus), as far as they are seen twice or more; all other words' counts are joined by 64-bit
@@ -37,7 +37,7 @@ from .simhash_dedup import _hash, words
 
 TOPS, GROUPS, DIM, ORDER = 207, 48, 16, 4
 CLASSES = 1 + TOPS + GROUPS  # class 0 is the end, also what stands before a text
-DICT_WORDS, HASH_WORDS, WARM_DOCUMENTS, NOISE = 60_000, 2_000_000, 400, 32
+DICT_WORDS, HASH_WORDS, WARM_DOCUMENTS, WARM_BYTES, NOISE = 60_000, 2_000_000, 400, 1 << 16, 32
 FLUSH = 200_000
 LN10 = np.log(10)
 
@@ -264,8 +264,9 @@ def runs(batches: Iterator[pa.RecordBatch], most_bytes: int = 1 << 20) -> Iterat
 
 def train(docs: DataFrame, v: Vocabulary, known) -> Net:
     """Warm start on a bounded sample, then one averaged data-parallel pass over all training tokens."""
-    first = docs.select(F.col("doc_id").alias("d")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(WARM_DOCUMENTS)
-    sample = docs.join(F.broadcast(first), F.col("doc_id") == F.col("d"), "left_semi").select("doc_id", "text").limit(WARM_DOCUMENTS).collect()
+    brief = docs.where(F.octet_length(F.coalesce("text", F.lit(""))) <= WARM_BYTES)  # for the start only; training is on all
+    first = brief.select(F.col("doc_id").alias("d")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(WARM_DOCUMENTS)
+    sample = brief.join(F.broadcast(first), F.col("doc_id") == F.col("d"), "left_semi").select("doc_id", "text").limit(WARM_DOCUMENTS).collect()
     net, rng = Net(v.class_counts), np.random.default_rng(11)
     e = encode(v, [r["text"] for r in sorted(sample, key=lambda r: (str(r["doc_id"]), r["text"] or ""))])
     for _ in range(max(3, min(60, 300_000 // max(1, len(e.places))))):  # a small sample is gone over more often
