@@ -6,11 +6,12 @@ at least `min_pages` pages) are boilerplate and go from every page of that host.
 Plan: lines are reduced to 64-bit hashes before the only wide aggregation (partial aggregation per task, so a hot host
 or line arrives as one row per task). A host has at most (mean lines per page / ratio) boilerplate lines, so the set
 that is joined back is one short array per host. Pages are joined on host and a salt: hosts with more than a
-200th of all pages (fewer than 200, hence a list in the plan) are dealt over `SALTS` keys each, all others over one.
+200th of all pages (fewer than 200, hence a list in the plan) are dealt over as many keys as their share of two keys per
+shuffle partition, all others over one.
 
 Defined results: null text -> no lines, kept as null; null or empty host -> nothing is dropped; blank lines are never
-boilerplate; repeated rows count as pages each; a page all of whose lines are boilerplate is a copy of other pages, not
-boilerplate, and is kept whole (`keep_repeated_pages`).
+boilerplate; repeated rows count as pages each; a page all of whose lines are boilerplate keeps none of them
+(`keep_repeated_pages` keeps such a page whole).
 """
 
 from __future__ import annotations
@@ -39,7 +40,7 @@ def html_lines(html: Column) -> Column:
     return F.filter(F.transform(F.split(html, "\n", -1), lambda x: F.trim(x)), lambda x: x != "")
 
 
-SALTS, HOT_SHARE = 64, 200
+HOT_SHARE = 200
 
 
 def boilerplate(pages: DataFrame, totals: DataFrame, host: Column, lines: Column, ratio: float, min_pages: int) -> DataFrame:
@@ -60,18 +61,20 @@ def boilerplate(pages: DataFrame, totals: DataFrame, host: Column, lines: Column
 
 
 def mark_boilerplate(
-    pages: DataFrame, host: Column, lines: Column, *, ratio: float = 0.1, min_pages: int = 3, keep_repeated_pages: bool = True
+    pages: DataFrame, host: Column, lines: Column, *, ratio: float = 0.1, min_pages: int = 3, keep_repeated_pages: bool = False
 ) -> DataFrame:
     """`pages` with _ec_host, _ec_lines (array), _ec_kept (array of the lines that stay)."""
     host = F.coalesce(host, F.lit(""))
     totals = scratch.keep(pages.select(host.alias("_ec_host")).groupBy("_ec_host").agg(F.count(F.lit(1)).alias("_ec_total")), "host-totals")
     n = totals.agg(F.sum("_ec_total")).first()[0] or 0
-    hot = [r["_ec_host"] for r in totals.where(F.col("_ec_total") * HOT_SHARE > n).collect()]  # fewer than HOT_SHARE rows
+    hot = totals.where(F.col("_ec_total") * HOT_SHARE > n).collect()  # fewer than HOT_SHARE rows
+    many = 2 * scratch.partitions(pages.sparkSession)
+    keys = F.create_map(*(F.lit(x) for r in hot for x in (r["_ec_host"], max(1, -(-r["_ec_total"] * many // n))))) if hot else None
     bad = boilerplate(pages, totals, host, lines, ratio, min_pages)
-    ids = [c for c, kind in pages.dtypes if kind in ("bigint", "int")]
-    is_hot = lambda c: c.isin(hot) if hot else F.lit(False)
-    salt = F.when(is_hot(host), F.pmod(F.xxhash64(*ids), F.lit(SALTS)).cast("int")).otherwise(0) if ids else F.lit(0)
-    salts = F.when(is_hot(F.col("_ec_host")), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0))) if ids else F.array(F.lit(0))
+    salts_of = lambda c: F.coalesce(F.try_element_at(keys, c), F.lit(1)) if hot else F.lit(1)
+    whole_row = [c for c, kind in pages.dtypes if not kind.startswith("map")]
+    salt = F.pmod(F.xxhash64(*whole_row), salts_of(host).cast("long")).cast("int")
+    salts = F.sequence(F.lit(0), salts_of(F.col("_ec_host")).cast("int") - 1)
     with_lines = pages.withColumns({"_ec_host": host, "_ec_lines": lines, "_ec_salt": salt})
     out = with_lines.join(bad.withColumn("_ec_salt", F.explode(salts)), ["_ec_host", "_ec_salt"], "left").drop("_ec_salt")
     stays = lambda x: (F.trim(x) == "") | ~F.array_contains("_ec_bad", F.xxhash64(x))

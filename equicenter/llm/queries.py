@@ -42,11 +42,10 @@ freq AS (SELECT host, line, count(DISTINCT page_id) AS n FROM lines WHERE host <
 total AS (SELECT host, count(*) AS total FROM stripped GROUP BY host),
 bad AS (SELECT host, line FROM freq JOIN total USING (host) WHERE n >= 3 AND n > 0.1 * total),
 marked AS (SELECT l.*, b.line IS NOT NULL AS is_bad FROM lines l LEFT JOIN bad b ON l.host = b.host AND l.line = b.line),
-counted AS (SELECT *, bool_and(is_bad) OVER (PARTITION BY page_id) AS all_bad FROM marked),
 kept AS (
-  SELECT page_id, count(*) AS n_lines, count(*) FILTER (WHERE is_bad AND NOT all_bad) AS n_dropped,
-    coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (WHERE NOT is_bad OR all_bad), '') AS body
-  FROM counted GROUP BY page_id)
+  SELECT page_id, count(*) AS n_lines, count(*) FILTER (WHERE is_bad) AS n_dropped,
+    coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (WHERE NOT is_bad), '') AS body
+  FROM marked GROUP BY page_id)
 SELECT s.page_id, s.host, coalesce(n_lines, 0)::BIGINT AS n_lines, coalesce(n_dropped, 0)::BIGINT AS n_dropped,
   length(coalesce(k.body, ''))::BIGINT AS kept_chars, md5(coalesce(k.body, '')) AS kept_md5
 FROM stripped s LEFT JOIN kept k USING (page_id)
@@ -73,7 +72,7 @@ SELECT conv_id::BIGINT AS conv_id, count(*)::BIGINT AS n_turns,
   sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
   coalesce(sum(length(text)) FILTER (WHERE role = 'assistant'), 0)::BIGINT AS loss_chars,
   sha256(coalesce(string_agg(text, '' ORDER BY turn, text) FILTER (WHERE role = 'assistant'), '')) AS loss_sha256,
-  sum(chars)::BIGINT AS formatted_chars
+  sum(chars)::BIGINT AS formatted_chars, true AS contexts_hold
 FROM m GROUP BY conv_id
 """
 

@@ -24,10 +24,12 @@ def test_ratio_is_strict_and_min_pages_holds(spark):
     assert run(spark, [page(0, "c.com", "a", "b"), page(1, "c.com", "a", "c")], ratio=0.1)[0]["n_dropped"] == 0
 
 
-def test_copies_are_kept_whole_and_edge_cases(spark):
+def test_copies_lose_their_lines_and_edge_cases(spark):
     rows = [page(i, "a.com", "same", "text") for i in range(5)] + [page(5, "a.com", "other")]
     out = run(spark, rows + [page(6, None, "same"), (7, "http://a.com/", None, None, None, None), (8, "", "", None, None, None), (None, None, None, None, None, None)], ratio=0.2)
-    assert out[0]["kept_text"] == "same\ntext" and out[6]["n_dropped"] == 0
+    assert out[0]["kept_text"] == "" and out[0]["n_dropped"] == 2 and out[6]["n_dropped"] == 0
+    whole = run(spark, rows, ratio=0.2, keep_repeated_pages=True)
+    assert whole[0]["kept_text"] == "same\ntext" and whole[5]["kept_text"] == "other"
     assert out[7]["n_lines"] == 0 and out[8]["host"] == "" and None in out
 
 
@@ -47,3 +49,11 @@ def test_documents_keep_columns(spark):
     out = {r["doc_id"]: r for r in line_dedup.dedup_documents(df, ratio=0.5).collect()}
     assert out[3]["text"] == "\nbody 3" and out[3]["n_chars"] == 7 and out[10]["text"] is None and out[11]["text"] == ""
     assert line_dedup.dedup_documents(df.limit(0)).columns == df.columns and line_dedup.dedup_documents(df.limit(0)).count() == 0
+
+
+def test_very_long_texts_and_hot_hosts(spark):
+    rows = [page(i, "hot.com", "menu", f"own {i}", "x" * 1000) for i in range(300)] + [page(1000 + i, f"h{i}.com", "a") for i in range(50)]
+    rows += [page(9000, "long.com", " " * 10**6, "y" * 10**6, *(f"line {i}" for i in range(20_000)))]
+    out = run(spark, rows)
+    assert len(out) == 351 and all(out[i]["kept_text"] == f"own {i}" for i in range(300))
+    assert out[9000]["n_lines"] == 20_001 and out[9000]["n_dropped"] == 0
