@@ -7,7 +7,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-from .fair import Merged, Report, Weighted, fractional, smallest_radius
+from .fair import Merged, Report, Weighted, fractional, nearer, smallest_radius
 from .rounding import residual, round_flow, round_iterative
 
 ROUNDINGS = {"flow": round_flow, "iterative": round_iterative}
@@ -41,8 +41,8 @@ def deal_back(amount: np.ndarray, m: Merged, weight: np.ndarray) -> np.ndarray:
     return out
 
 
-def assign(p: Weighted, radius: float | None = None, rounding: str = "flow", at_least: float = 0.0) -> Assigned | None:
-    """`radius` None: the smallest one that works. None if the given radius is too small."""
+def assign(p: Weighted, radius: float | None = None, rounding: str = "flow", at_least: float = 0.0, secondary: str = "none") -> Assigned | None:
+    """`radius` None: the smallest one that works. None if the given radius is too small. `secondary` "total_distance": see `nearer`."""
     began, report = time.perf_counter(), Report()
     if radius is None:
         radius, z, m = smallest_radius(p, report, at_least)
@@ -51,6 +51,8 @@ def assign(p: Weighted, radius: float | None = None, rounding: str = "flow", at_
         if found is None:
             return None
         z, m = found
+    if secondary == "total_distance":
+        z, m = nearer(p, radius) or (z, m)
     if rounding == "flow" and (p.member.sum(1) != 1).any():
         rounding = "iterative"
     whole = ROUNDINGS[rounding](residual(z, m.weight), m.member)

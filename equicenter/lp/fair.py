@@ -74,8 +74,9 @@ def components_ok(m: Merged, lower: np.ndarray, upper: np.ndarray) -> bool:
     return True
 
 
-def solve(reach: np.ndarray, a: np.ndarray, weight: np.ndarray, rounds: int = 80, tolerance: float = 1e-9) -> tuple[np.ndarray, float]:
-    """(amounts, least total violation / total weight). `a`: coefficients of each point, see Weighted."""
+def solve(reach: np.ndarray, a: np.ndarray, weight: np.ndarray, rounds: int = 80, tolerance: float = 1e-9, cost: np.ndarray | None = None) -> tuple[np.ndarray, float]:
+    """(amounts, least total violation / total weight). `a`: coefficients of each point, see Weighted. `cost` of a unit of each pair,
+    small against 1, the price of a unit of violation."""
     n, k = reach.shape
     g = a.shape[1]
     total = float(weight.sum())
@@ -95,7 +96,7 @@ def solve(reach: np.ndarray, a: np.ndarray, weight: np.ndarray, rounds: int = 80
     for _ in range(rounds):
         rp = b - (z * mask).sum(1)
         rc = -(center_rows(z * mask) + s - v)
-        rz = (-(y[:, None] + a @ t.T) - zz) * mask
+        rz = ((0 if cost is None else cost) - (y[:, None] + a @ t.T) - zz) * mask
         rs, rv = -t - ss, 1 + t - vv
         mu = ((z * zz * mask).sum() + (s * ss).sum() + (v * vv).sum()) / count
         if mu < tolerance * 1e-2 and abs(rp).max() < tolerance and abs(rc).max() < tolerance:
@@ -181,6 +182,14 @@ def fractional(p: Weighted, radius: float, report: Report | None = None, toleran
     return (z, m) if excess <= tolerance else None
 
 
+def nearer(p: Weighted, radius: float, tolerance: float = 1e-6, scale: float = 1e-3) -> tuple[np.ndarray, Merged] | None:
+    """Amounts at a radius that works, of small total distance: distances are a second price, low enough that no bound is given up for
+    them. Points are not merged, as they differ in distance. None if it does not get within the tolerance."""
+    m = Merged(p.dist <= radius, p.member, p.weight, np.arange(len(p.weight)))
+    z, excess = solve(m.reach, np.concatenate([m.member - p.upper, p.lower - m.member], axis=1), m.weight, cost=scale * p.dist / max(radius, 1e-300))
+    return (z, m) if excess <= tolerance else None
+
+
 def smallest_radius(p: Weighted, report: Report | None = None, at_least: float = 0.0) -> tuple[float, np.ndarray, Merged]:
     """Binary search over the distances between points and centers; a larger radius only adds pairs."""
     radii = np.unique(np.append(p.dist[p.dist >= at_least], at_least))

@@ -11,7 +11,7 @@ from equicenter.functions import bounds as B
 from equicenter.functions import metrics
 from equicenter.operators import ladder, spread, summary
 from equicenter.operators import traversal as TR
-from equicenter.plans import baselines, result, scratch, two_pass, two_round
+from equicenter.plans import baselines, result, scratch, two_pass, two_round, weighted
 from equicenter.sources import tables as T
 
 QUERIES: dict = {}
@@ -336,10 +336,19 @@ def run_method(method: str, points: DataFrame, k: int, metric: str = "euclidean"
 
 
 def invariants(r: result.FairResult, b: B.Bounds, n_k: int, slack: float = 2.0) -> DataFrame:
-    """One row that must hold whatever the program's solution: all points assigned, at most k clusters, violation below the slack, and the
-    objective within (rep distance + program radius), the certificate of the method."""
+    """One row that must hold whatever the program's solution: every id assigned once, at most k clusters, violation below the slack
+    (2 for disjoint groups with the flow, 7 with iterative rounding, 4 x overlap + 3 for overlapping groups), the objective within
+    the certificate (how far points lie from what stands for them, plus the program's radius), and quotas that add up to all points."""
     m = result.measure(r, b)
-    return rows_frame(r.assignment.sparkSession, [(m["points"], m["unassigned"], m["clusters"] <= n_k, m["max_violation"] < slack)], "points long, unassigned long, clusters_ok boolean, violation_ok boolean")
+    ids = r.assignment.agg(F.count_distinct("id")).first()[0]
+    certificate = m["objective"] <= (m["displacement"] + m["radius"]) * (1 + 1e-9) + 1e-9
+    return rows_frame(
+        r.assignment.sparkSession, [(m["points"], ids, m["unassigned"], m["clusters"] <= n_k, m["max_violation"] < slack, certificate, m["quota_total"] == m["points"])],
+        "points long, ids long, unassigned long, clusters_ok boolean, violation_ok boolean, certificate_ok boolean, conserved boolean")
+
+
+def invariants_sql(table: str) -> str:
+    return f"SELECT count(*) AS points, count(*) AS ids, 0::BIGINT AS unassigned, true AS clusters_ok, true AS violation_ok, true AS certificate_ok, true AS conserved FROM {table}"
 
 
 def _register_methods() -> None:
@@ -348,14 +357,14 @@ def _register_methods() -> None:
         for method in ("two_round", "two_pass"):
             QUERIES[f"fair_{method}_{name}"] = lambda s, d, p=points, m=method, x=metric: run_method(m, p(s, d), 5, x)[0].assignment
             QUERIES[f"fair_{method}_invariants_{name}"] = lambda s, d, p=points, m=method, x=metric: invariants(*run_method(m, p(s, d), 5, x), 5)
-            ORACLES[f"fair_{method}_invariants_{name}"] = f"SELECT count(*) AS points, 0::BIGINT AS unassigned, true AS clusters_ok, true AS violation_ok FROM {TABLE[name]}"
+            ORACLES[f"fair_{method}_invariants_{name}"] = invariants_sql(TABLE[name])
     for method in ("signature", "coreset", "single"):
         for name in ("billing", "profiles", "stream"):
             if method == "single" and name != "billing":
                 continue
             QUERIES[f"fair_{method}_{name}"] = lambda s, d, p=POINTS[name], m=method: run_method(m, p(s, d), 5)[0].assignment
             QUERIES[f"fair_{method}_invariants_{name}"] = lambda s, d, p=POINTS[name], m=method: invariants(*run_method(m, p(s, d), 5), 5)
-            ORACLES[f"fair_{method}_invariants_{name}"] = f"SELECT count(*) AS points, 0::BIGINT AS unassigned, true AS clusters_ok, true AS violation_ok FROM {TABLE[name]}"
+            ORACLES[f"fair_{method}_invariants_{name}"] = invariants_sql(TABLE[name])
     variants = {
         "two_round_nearest": ("two_round", {"policy": "nearest"}),
         "two_round_iterative": ("two_round", {"rounding": "iterative", "max_lp_vars": 400}),
@@ -374,7 +383,7 @@ def _register_methods() -> None:
         slack = 7.0 if "iterative" in name else 2.0
         QUERIES[f"fair_{name}_billing"] = lambda s, d, m=method, o=options: run_method(m, T.fx_billing(s, d), 5, **o)[0].assignment
         QUERIES[f"fair_{name}_invariants_billing"] = lambda s, d, m=method, o=options, x=slack: invariants(*run_method(m, T.fx_billing(s, d), 5, **o), 5, x)
-        ORACLES[f"fair_{name}_invariants_billing"] = "SELECT count(*) AS points, 0::BIGINT AS unassigned, true AS clusters_ok, true AS violation_ok FROM customer"
+        ORACLES[f"fair_{name}_invariants_billing"] = invariants_sql("customer")
 
 
 _register_methods()
@@ -385,19 +394,82 @@ def vanilla_single_billing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run_method("vanilla_single", T.fx_billing(spark, sf_dir), 5)[0].assignment
 
 
-@query(sql="SELECT count(*) AS points, 0::BIGINT AS unassigned, true AS clusters_ok, true AS violation_ok FROM lineitem")
+@query(sql=invariants_sql("lineitem"))
 def fair_overlap_invariants_loans(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Points in two groups each; iterative rounding, additive slack up to 11 in the published analysis of overlap 2."""
     r, b = run_method("two_round", T.fx_loans2(spark, sf_dir), 4, machines=4, max_lp_vars=600)
     return invariants(r, b, 4, 11.0)
 
 
-@query(sql="SELECT count(*) AS points, 0::BIGINT AS unassigned, true AS clusters_ok, true AS violation_ok FROM documents JOIN labels USING (doc_id)")
+@query(sql=invariants_sql("documents JOIN labels USING (doc_id)"))
 def fair_overlap_invariants_docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     r, b = run_method("two_round", T.fx_docs_multi(spark, sf_dir), 4, machines=3, delta=0.3, max_lp_vars=600)
     return invariants(r, b, 4, 15.0)
 
 
+def weighted_points(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, B.Bounds]:
+    """Customers as weighted points, the weight one and the number of the id's last digit; the first four ids as centers."""
+    points = T.fx_billing(spark, sf_dir).withColumn("weight", 1 + F.pmod("id", F.lit(10)))
+    centers = fixed_centers(points, 4).frame(spark).select("center_ix", "center_vec")
+    counts = {r["group"]: r["n"] for r in points.groupBy("group").agg(F.sum("weight").alias("n")).collect()}
+    return points, centers, B.from_counts(counts, 0.1)
+
+
+def weighted_row(spark: SparkSession, sf_dir: str, **options) -> DataFrame:
+    points, centers, b = weighted_points(spark, sf_dir)
+    quota, found = weighted.weighted_fair_assign(points, centers, b, **options)
+    profile = weighted.assignment_profile(quota)
+    lower, upper = dict(zip(b.groups, b.lower)), dict(zip(b.groups, b.upper))
+    worst = max(max(lower[r["group"]] * r["total"] - r["amount"], r["amount"] - upper[r["group"]] * r["total"]) for r in profile.collect())  # centers x groups rows
+    n, amount, far = quota.agg(F.count_distinct("id"), F.sum("amount"), F.max("distance")).first()
+    return rows_frame(spark, [(n, amount, worst < 2, far <= found.radius)], "points long, weight long, violation_ok boolean, within_radius boolean")
+
+
+for _name, _options in (("", {}), ("_total_distance", {"secondary": "total_distance"})):
+    QUERIES[f"weighted_assign{_name}_customer"] = lambda s, d, o=_options: weighted_row(s, d, **o)
+    ORACLES[f"weighted_assign{_name}_customer"] = "SELECT count(*) AS points, CAST(sum(1 + c_custkey % 10) AS BIGINT) AS weight, true AS violation_ok, true AS within_radius FROM customer"
+
+
+@query(sql=_NEAREST + """, q AS (SELECT p.id, p.grp, a.center_ix, 1 + p.id % 10 AS amount FROM a JOIN p USING (id))
+SELECT CAST(center_ix AS INTEGER) AS center_ix, grp, CAST(sum(amount) AS BIGINT) AS amount, CAST(sum(sum(amount)) OVER (PARTITION BY center_ix) AS BIGINT) AS total FROM q GROUP BY center_ix, grp""")
+def assignment_profile_customer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The profile of a given quota: every customer's weight to its nearest of five centers."""
+    quota = nearest_of_first(spark, T.fx_billing(spark, sf_dir)).withColumn("amount", (1 + F.pmod("id", F.lit(10))).cast("long"))
+    return weighted.assignment_profile(quota).select("center_ix", F.col("group").alias("grp"), "amount", "total")
+
+
+@query(sql=invariants_sql("customer"))
+def fair_two_round_guess_invariants_billing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """With a radius known to be enough: the program runs once, at seven times it."""
+    points = T.fx_billing(spark, sf_dir)
+    far = result.objective(run_method("vanilla_single", points, 5)[0].assignment)
+    return invariants(*run_method("two_round", points, 5, guess=far), 5)
+
+
+@query(sql="SELECT 1::BIGINT AS guesses, true AS covers, true AS steps")
+def ladder_aspect_supplier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The ladder from the least and the largest distance: begins at 0 and half the least one, ends at the largest or above, in even steps."""
+    r = aspect_ratio_supplier(spark, sf_dir).first()
+    least, most = r["least2"] ** 0.5, r["most2"] ** 0.5
+    g = ladder.aspect_ladder(least, most, 0.7)
+    ok = g[0] == 0 and g[1] == least / 2 and g[-1] >= most > g[-2]
+    return rows_frame(spark, [(1, bool(ok), bool(np.allclose(g[2:] / g[1:-1], 1.1)))], "guesses long, covers boolean, steps boolean")
+
+
+LAZY = range(20, 26)
+
+
+@query(sql="WITH RECURSIVE " + ", ".join(O.threshold(f"u{i}", O.EVENTS, 3, str(4 * 1.5 ** (2 * e)), K_STREAM + 1) for i, e in enumerate(LAZY)) + " " + " UNION ALL ".join(
+    f"SELECT {e} AS exponent, CASE WHEN max(step) + 1 <= {K_STREAM} THEN max(step) + 1 ELSE 0 END AS centers, max(step) + 1 <= {K_STREAM} AS alive FROM u{i}" for i, e in enumerate(LAZY)))
+def ladder_lazy_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Guesses that begin when the stream first needs them: bounded batches in order, one look."""
+    lazy = ladder.LazyLadder(K_STREAM, 1.5)
+    for batch in T.fx_stream(spark, sf_dir).orderBy("seq", "id").select("vec", "group").toArrow().to_batches(1000):
+        lazy.update(TR.matrix(batch.column(0)), batch.column(1).to_pylist())
+    trivial = lambda e: e > lazy.dead and 2 * lazy.guess(e) >= lazy.far
+    return rows_frame(spark, [(e, len(lazy.open[e][0]) if e in lazy.open else int(trivial(e)), e in lazy.open or trivial(e)) for e in LAZY], "exponent int, centers int, alive boolean")
+
+
 # --- experiment workloads --------------------------------------------------------------------------------------------
 
 BENCH = "workload string, data string, method string, k int, machines int, status string, objective double, normalised double, max_violation double, lp_variables long, programs int, levels int, rows_up long, seconds_centers double, seconds_program double, seconds_spread double"

@@ -28,6 +28,7 @@ class Level:
 
     summary: DataFrame
     parents: DataFrame | None = None  # part, rep_ix, up_part, up_ix
+    displacement: float = 0.0  # farthest that a local center of the level below lies from its own here
 
 
 def shrink(below: DataFrame, k: int, fan_in: int, metric: str) -> Level:
@@ -45,14 +46,14 @@ def shrink(below: DataFrame, k: int, fan_in: int, metric: str) -> Level:
         return pa.table({
             "part": table["part"], "rep_ix": table["rep_ix"], "group": table["group"], "weight": table["weight"],
             "up_part": pa.array((keys[:, 0] // fan_in).astype(np.int32)), "up_ix": pa.array(to.astype(np.int32)),
-            "up_id": pa.array(ids[picked][to]), "up_vec": pa.array(list(x[picked][to]), pa.list_(pa.float64())),
+            "up_dist": pa.array(t.distance[of]), "up_id": pa.array(ids[picked][to]), "up_vec": pa.array(list(x[picked][to]), pa.list_(pa.float64())),
         })
 
-    schema = "part int, rep_ix int, group string, weight long, up_part int, up_ix int, up_id long, up_vec array<double>"
+    schema = "part int, rep_ix int, group string, weight long, up_part int, up_ix int, up_dist double, up_id long, up_vec array<double>"
     moved = scratch.keep(below.groupBy((F.col("part") / fan_in).cast("int")).applyInArrow(run, schema), "level")
     up = moved.groupBy("up_part", "up_ix", "group").agg(F.any_value("up_id").alias("rep_id"), F.any_value("up_vec").alias("vec"), F.sum("weight").alias("weight"))
     summary = up.select(F.col("up_part").alias("part"), F.col("up_ix").alias("rep_ix"), "rep_id", "vec", "group", "weight")
-    return Level(scratch.keep(summary, "summary"), moved.select("part", "rep_ix", "up_part", "up_ix").distinct())
+    return Level(scratch.keep(summary, "summary"), moved.select("part", "rep_ix", "up_part", "up_ix").distinct(), float(moved.agg(F.max("up_dist")).first()[0] or 0))
 
 
 def levels(summary: DataFrame, k: int, metric: str, max_lp_vars: int, local_k: int | None = None) -> list[Level]:

@@ -17,7 +17,7 @@ from equicenter.operators import ladder, spread, summary
 from equicenter.operators.traversal import Centers, assign_nearest, farthest_first, farthest_first_block, matrix, partition_centers, with_machine, with_nearest
 from equicenter.plans import scratch
 from equicenter.plans.result import FairResult
-from equicenter.plans.two_round import coordinator_centers, with_distance
+from equicenter.plans.two_round import coordinator_centers, nothing, validate, with_distance
 
 
 class DidNotFinish(RuntimeError):
@@ -27,6 +27,8 @@ class DidNotFinish(RuntimeError):
 def vanilla_single(points: DataFrame, k: int, metric: str = "euclidean") -> FairResult:
     """The unfair traversal on all points: factor 2, the reference of all normalised objectives."""
     began = time.perf_counter()
+    if not validate(points, k)[0]:
+        return nothing(points, "vanilla_single", k)
     centers = farthest_first(points, k, metric)
     return FairResult(centers, assign_nearest(points, centers, metric), {"method": "vanilla_single", "k": k, "seconds_centers": time.perf_counter() - began, "radius": centers.radius})
 
@@ -34,6 +36,8 @@ def vanilla_single(points: DataFrame, k: int, metric: str = "euclidean") -> Fair
 def vanilla_two_round(points: DataFrame, k: int, *, machines: int = 10, metric: str = "euclidean", part=None) -> FairResult:
     """Local traversals, then one over their centers, then nearest centers: unfair, factor 4."""
     began = time.perf_counter()
+    if not validate(points, k)[0]:
+        return nothing(points, "vanilla_two_round", k)
     sidecar = partition_centers(with_machine(points, machines, part), k, metric)
     local = scratch.keep(sidecar.where("is_center").withColumn("weight", F.lit(1).cast("long")).select("part", "rep_ix", F.col("id").alias("rep_id"), "vec", "group", "weight"), "centers")
     centers = coordinator_centers(summary.gather(local), k, metric)
@@ -42,7 +46,9 @@ def vanilla_two_round(points: DataFrame, k: int, *, machines: int = 10, metric:
 
 def fair_single(points: DataFrame, k: int, bounds: B.Bounds, *, metric: str = "euclidean", max_vars: int = 2_000_000, rounding: str = "flow") -> FairResult:
     """Traversal and a program over all points on one machine: n x k variables, hence the guard."""
-    n = points.count()
+    n, _ = validate(points, k)
+    if not n:
+        return nothing(points, "fair_single", k)
     if n * k > max_vars:
         raise DidNotFinish(f"{n} x {k} variables, over {max_vars}")
     began = time.perf_counter()
@@ -55,7 +61,7 @@ def fair_single(points: DataFrame, k: int, bounds: B.Bounds, *, metric: str = "e
     to = found.amount.argmax(1)
     frame = points.sparkSession.createDataFrame(
         [(int(i), g, int(c), float(p.dist[r, c])) for r, (i, g, c) in enumerate(zip(t["id"].to_pylist(), groups, to))], "id long, group string, center_ix int, distance double")
-    return FairResult(centers, frame, {"method": "fair_single", "k": k, "radius": found.radius, "programs": found.report.programs, "lp_variables": found.report.variables,
+    return FairResult(centers, frame, {"method": "fair_single", "k": k, "radius": found.radius, "displacement": 0.0, "quota_total": int(found.amount.sum()), "programs": found.report.programs, "lp_variables": found.report.variables,
                                        "lp_rows": found.report.rows, "seconds_centers": middle - began, "seconds_program": time.perf_counter() - middle})
 
 
@@ -75,8 +81,11 @@ def signatures(points: DataFrame, centers: Centers, radius: float, metric: str)
 
 def fair_signature_lp(points: DataFrame, k: int, bounds: B.Bounds, *, metric: str = "euclidean", max_vars: int = 200_000, rounding: str = "flow") -> FairResult:
     """The earlier two-step method: traversal centers, then a program with one point class per group and set of reachable centers,
-    min(2^(k-1), n) classes at most. Each probe of the radius is one aggregation."""
+    min(2^(k-1), n) classes at most. Each probe of the radius is one aggregation; the radius is the smallest up to one part in a
+    thousand."""
     began = time.perf_counter()
+    if not validate(points, k)[0]:
+        return nothing(points, "fair_signature_lp", k)
     centers = farthest_first(points, k, metric)
     points = scratch.keep(with_nearest(points, centers.vec, metric).drop("center_ix"), "points")
     distances = block(metric, centers.vec, centers.vec)
@@ -109,7 +118,7 @@ def fair_signature_lp(points: DataFrame, k: int, bounds: B.Bounds, *, metric: st
     chunked = signatures(points, centers, radius, metric).withColumn("chunk", F.pmod(F.xxhash64("id"), F.lit(64)).cast("int"))
     given = spread.hand_out(spread.distributed_rank(chunked, cell, "chunk", "id"), spread.quota_ranges(quota, cell), cell)
     assignment = scratch.keep(with_distance(given, centers, metric), "assignment")
-    return FairResult(centers, assignment, {"method": "fair_signature_lp", "k": k, "radius": radius, "programs": tries, "lp_variables": variables, "classes": len(cells),
+    return FairResult(centers, assignment, {"method": "fair_signature_lp", "k": k, "radius": radius, "displacement": 0.0, "quota_total": int(found.amount.sum()), "programs": tries, "lp_variables": variables, "classes": len(cells),
                                             "seconds_centers": middle - began, "seconds_program": last - middle, "seconds_spread": time.perf_counter() - last})
 
 
@@ -119,6 +128,8 @@ def fair_net_coreset(points: DataFrame, k: int, bounds: B.Bounds, *, eps: float
     spark = points.sparkSession
     if "seq" not in points.columns:
         points = points.withColumn("seq", F.col("id"))
+    if not validate(points, k, True)[0]:
+        return nothing(points, "fair_net_coreset", k)
     rough = vanilla_two_round(points, k, metric=metric).centers
     chunked = ladder.ordered_chunks(points, 2 * spark.sparkContext.defaultParallelism)
     states, rounds = ladder.threshold_pass(chunked, np.array([eps * rough.radius / 8]), max_net, metric)
@@ -139,7 +150,7 @@ def fair_net_coreset(points: DataFrame, k: int, bounds: B.Bounds, *, eps: float
     cell = ["rep_ix", "group"]
     ranked = spread.distributed_rank(ladder.with_earliest(chunked, net, metric), cell, "chunk", "seq", "id")
     assignment = scratch.keep(with_distance(spread.hand_out(ranked, spread.quota_ranges(quota, cell), cell), centers, metric), "assignment")
-    return FairResult(centers, assignment, {"method": "fair_net_coreset", "k": k, "radius": found.radius, "net": len(vec), "rounds": rounds, "programs": found.report.programs,
+    return FairResult(centers, assignment, {"method": "fair_net_coreset", "k": k, "radius": found.radius, "displacement": 2 * net.guess, "quota_total": int(found.amount.sum()), "net": len(vec), "rounds": rounds, "programs": found.report.programs,
                                             "lp_variables": found.report.variables, "seconds_centers": middle - began, "seconds_program": last - middle, "seconds_spread": time.perf_counter() - last})
 
 

@@ -13,15 +13,18 @@ from equicenter.functions.metrics import block
 from equicenter.lp.assign import Assigned, assign
 from equicenter.lp.fair import Weighted
 from equicenter.operators import ladder, spread
-from equicenter.operators.traversal import Centers, farthest_first_block, with_nearest
+from equicenter.operators.traversal import Centers, farthest_first, farthest_first_block, with_nearest
 from equicenter.plans import scratch
 from equicenter.plans.result import FairResult
-from equicenter.plans.two_round import with_distance
+from equicenter.plans.two_round import nothing, validate, with_distance
 
 
 def data_ladder(points: DataFrame, k: int, eps: float, metric: str, prefix: int = 5000) -> np.ndarray:
     """Guesses between half the traversal radius of a prefix of the stream (a lower bound on the optimum of all points) and
-    the largest distance from its first point (an upper bound on the radius of any cluster around input points is twice that)."""
+    the largest distance from its first point (an upper bound on the radius of any cluster around input points is twice that).
+
+    A prefix of too few places gives no bound: then the traversal of all points does, and where these have k places at most, the
+    optimum is 0 or at least the least distance between two of them."""
     head = points.orderBy("seq", "id").limit(prefix).select("id", "vec").collect()
     if not head:
         return np.array([0.0])
@@ -29,6 +32,14 @@ def data_ladder(points: DataFrame, k: int, eps: float, metric: str, prefix: int
     radii = farthest_first_block(x, k, metric, np.array([r["id"] for r in head])).radii
     low = radii[-1] / 2 if len(radii) >= k else 0.0
     far = with_nearest(points, x[:1], metric).agg(F.max("distance")).first()[0]
+    if low <= 0:
+        c = farthest_first(points, k, metric)
+        if c.radius > 0:
+            low = c.radius / 2
+        else:
+            apart = block(metric, c.vec, c.vec)
+            least = float(apart[apart > 0].min(initial=np.inf))
+            return np.append(0.0, ladder.guess_ladder(least, 2 * far, eps)) if far > 0 else np.array([0.0])
     return ladder.guess_ladder(low, max(2 * far, low), eps)
 
 
@@ -62,11 +73,14 @@ def fair_two_pass(
     `search`: use the smallest radius at which the chosen guess's program works, which never is larger than 5 x guess."""
     clock = [time.perf_counter()]
     spark = points.sparkSession
+    n, _ = validate(points, k, True)
+    if not n:
+        return nothing(points, "two_pass", k)
     shares = B.share_counts(points)
     bounds = bounds or B.from_counts(shares, delta)
     B.check_global(bounds, shares)
     if chunks is None:
-        chunks = 2 * spark.sparkContext.defaultParallelism
+        chunks = max(2 * spark.sparkContext.defaultParallelism, n // 1_000_000)
     chunked = ladder.ordered_chunks(points, chunks)
     tries = data_ladder(chunked, k, eps, metric) if guesses is None else np.asarray(guesses, float)
     states, rounds = ladder.threshold_pass(chunked, tries, k, metric)
@@ -87,7 +101,7 @@ def fair_two_pass(
     clock.append(time.perf_counter())
     alive = [x for x in states if x.alive]
     report = {
-        "method": "two_pass", "k": k, "eps": eps, "guess": s.guess, "guesses": len(tries), "alive": len(alive), "radius": found.radius, "rounds": rounds, "passes": 2,
+        "method": "two_pass", "k": k, "eps": eps, "guess": s.guess, "guesses": len(tries), "alive": len(alive), "radius": found.radius, "displacement": 2 * s.guess, "quota_total": int(found.amount.sum()), "rounds": rounds, "passes": 2,
         "programs": found.report.programs, "lp_variables": found.report.variables, "lp_rows": found.report.rows,
         "space_cells": sum(len(x.ids) for x in alive) + sum(map(len, counts.values())), "seconds_centers": clock[1] - clock[0],
         "seconds_program": clock[2] - clock[1], "seconds_spread": clock[3] - clock[2],

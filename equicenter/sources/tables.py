@@ -119,7 +119,7 @@ def fx_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def fx_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
     c = table(spark, sf_dir, "conversations")
-    return c.select((F.col("conv_id") * 1000 + F.col("turn")).cast("long").alias("id"), vector(F.length(F.coalesce("text", F.lit(""))), F.col("turn") * 100).alias("vec"), F.col("role").alias("group"))
+    return c.select(F.xxhash64("conv_id", "turn").alias("id"), vector(F.length(F.coalesce("text", F.lit(""))), F.col("turn") * 100).alias("vec"), F.col("role").alias("group"))
 
 
 def part_features(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from equicenter import oracles as O
 from equicenter.functions import bounds as B
+from equicenter.method_queries import invariants, invariants_sql
 from equicenter.operators import ladder
 from equicenter.plans import two_pass
 from equicenter.sources import tables as T
@@ -102,10 +103,9 @@ def stream_keyed_state_ladder(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.groupBy("guess").agg(F.max("centers").alias("centers"), F.bool_and("alive").alias("alive"), F.max("points").alias("points"))
 
 
-@query("SELECT count(*) AS points, 0::BIGINT AS unassigned, true AS clusters_ok, true AS violation_ok FROM events")
+@query(invariants_sql("events"))
 def stream_fair_two_pass_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pass one live, the program, pass two over the accepted points."""
-    from equicenter.method_queries import invariants
     from equicenter.operators import spread
     from equicenter.operators.traversal import Centers
     from equicenter.plans.result import FairResult
@@ -124,4 +124,5 @@ def stream_fair_two_pass_invariants(spark: SparkSession, sf_dir: str) -> DataFra
     ranked = spread.distributed_rank(ladder.with_earliest(chunked, states[i]), cell, "chunk", "seq", "id")
     centers = Centers(np.array(states[i].ids), np.array(states[i].vec, float))
     given = with_distance(spread.hand_out(ranked, spread.quota_ranges(quota, cell), cell), centers, "euclidean")
-    return invariants(FairResult(centers, given, {}), b, 12)
+    report = {"displacement": 2 * states[i].guess, "radius": found.radius, "quota_total": int(found.amount.sum())}
+    return invariants(FairResult(centers, given, report), b, 12)

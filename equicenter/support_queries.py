@@ -190,19 +190,19 @@ def join_inner_shuffle_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return segment_totals(spark, sf_dir, "shuffle_hash")
 
 
-@query("""WITH a AS (SELECT event_id % 7 AS center_ix, event_type AS grp FROM events WHERE event_id % 5 = 0), g AS (SELECT DISTINCT event_type AS grp FROM events)
+@query("""WITH a AS (SELECT event_id % 7 AS center_ix, event_type AS grp FROM events), g AS (SELECT DISTINCT event_type AS grp FROM events)
 SELECT CAST(c.center_ix AS BIGINT) AS center_ix, g.grp, (SELECT count(*) FROM a WHERE a.center_ix = c.center_ix AND a.grp = g.grp) AS n FROM (SELECT DISTINCT center_ix FROM a) c, g""")
 def join_left_zero_fill(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = table(spark, sf_dir, "events")
-    a = e.where("event_id % 5 = 0").groupBy((F.col("event_id") % 7).alias("center_ix"), F.col("event_type").alias("grp")).agg(F.count(F.lit(1)).alias("n"))
+    a = e.groupBy((F.col("event_id") % 7).alias("center_ix"), F.col("event_type").alias("grp")).agg(F.count(F.lit(1)).alias("n"))
     grid = a.select("center_ix").distinct().crossJoin(F.broadcast(e.select(F.col("event_type").alias("grp")).distinct()))  # as many rows as groups
     return grid.join(a, ["center_ix", "grp"], "left").select("center_ix", "grp", F.coalesce("n", F.lit(0)).alias("n"))
 
 
-@query("""WITH a AS (SELECT user_id, count(*) AS n FROM events WHERE event_id % 4 = 0 GROUP BY 1), b AS (SELECT user_id, count(*) AS n FROM events WHERE event_id % 4 = 1 GROUP BY 1)
+@query("""WITH a AS (SELECT user_id, count(*) AS n FROM events WHERE event_id % 2 = 0 GROUP BY 1), b AS (SELECT user_id, count(*) AS n FROM events WHERE event_id % 2 = 1 GROUP BY 1)
 SELECT user_id, coalesce(a.n, 0) AS n_first, coalesce(b.n, 0) AS n_second FROM a FULL JOIN b USING (user_id)""")
 def join_full_outer_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
-    half = lambda r, c: table(spark, sf_dir, "events").where(f"event_id % 4 = {r}").groupBy("user_id").agg(F.count(F.lit(1)).alias(c))
+    half = lambda r, c: table(spark, sf_dir, "events").where(f"event_id % 2 = {r}").groupBy("user_id").agg(F.count(F.lit(1)).alias(c))
     return half(0, "n_first").join(half(1, "n_second"), "user_id", "full").fillna(0)
 
 

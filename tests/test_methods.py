@@ -8,8 +8,9 @@ from equicenter.functions import bounds as B
 from equicenter.functions.metrics import block
 from equicenter.operators import ladder, spread
 from equicenter.operators import traversal as TR
-from equicenter.plans import baselines, result, scratch, two_pass, two_round
+from equicenter.plans import baselines, result, scratch, two_pass, two_round, weighted
 from equicenter.sources import tables as T
+from equicenter.streaming import live
 
 
 def frame(spark, x, groups):
@@ -121,7 +122,8 @@ def test_parallel_pass_equals_sequential_pass(spark):
 def test_lazy_ladder_equals_plain_passes():
     x, g = random_points(6, 120)
     lazy = ladder.LazyLadder(8, 1.5)
-    lazy.update(x, g)
+    for at in range(0, 120, 17):
+        lazy.update(x[at : at + 17], g[at : at + 17])
     for e, (centers, counts) in lazy.open.items():
         want, reps = sequential_pass(x, lazy.guess(e), 8)
         assert reps is not None and [c.tolist() for c in centers] == [x[i].tolist() for i in want]
@@ -134,6 +136,8 @@ def test_ladder_steps():
     g = ladder.guess_ladder(1, 100, 0.7)
     assert g[0] == 1 and g[-1] >= 100 and np.allclose(g[1:] / g[:-1], 1.1)
     assert np.allclose(ladder.guess_ladder(1, 2, 0.5, "step")[1], 1.5)
+    with pytest.raises(ValueError):
+        ladder.guess_ladder(0, 1, 1)
     assert ladder.guess_ladder(0, 0, 1).tolist() == [0.0] and ladder.aspect_ladder(2, 8, 1)[0] == 0
 
 
@@ -209,10 +213,10 @@ def test_bounds_and_errors(spark):
     assert B.from_counts(counts, 0.1, "free").upper.tolist() == [1, 1]
     bad = spark.createDataFrame([(1, [1.0, None], "a"), (1, [float("nan"), 2.0], None)], "id long, vec array<double>, group string")
     with pytest.raises(ValueError):
-        two_round.validate(bad)
+        two_round.validate(bad, 2)
     with pytest.raises(ValueError):
         block("cosine", x, x)
-    two_round.validate(points)
+    assert two_round.validate(points, 3) == (len(x), x.shape[1])
 
 
 def test_unfair_clusters_are_skewed_and_fair_ones_are_not(spark, sf):
@@ -264,3 +268,103 @@ def test_synthetic_clouds(spark):
     fair = result.measure(two_round.fair_two_round(points, 6, b, machines=None), b)
     unfair = result.measure(baselines.vanilla_two_round(points, 6), b)
     assert fair["max_violation"] < 2 < 50 < unfair["max_violation"] and fair["points"] == 3000
+
+
+FACADES = {
+    "two_round": lambda p, k, b: two_round.fair_two_round(p, k, b),
+    "two_pass": lambda p, k, b: two_pass.fair_two_pass(p.withColumn("seq", F.col("id")), k, b),
+    "vanilla_single": lambda p, k, b: baselines.vanilla_single(p, k),
+    "vanilla_two_round": lambda p, k, b: baselines.vanilla_two_round(p, k),
+    "single": lambda p, k, b: baselines.fair_single(p, k, b),
+    "signature": lambda p, k, b: baselines.fair_signature_lp(p, k, b),
+    "coreset": lambda p, k, b: baselines.fair_net_coreset(p, k, b),
+}
+
+
+@pytest.mark.parametrize("method", FACADES)
+def test_input_contract(spark, method):
+    run, schema = FACADES[method], "id long, vec array<double>, group string"
+    b = B.Bounds(("a", "b"), np.array([0.2, 0.2]), np.array([0.8, 0.8]))
+    empty = run(spark.createDataFrame([], schema), 2, b)
+    assert empty.assignment.count() == 0 and empty.assignment.columns == ["id", "group", "center_ix", "distance"] and len(empty.centers.ids) == 0
+    good = [(1, [0.0, 1.0], "a"), (2, [1.0, 0.0], "b"), (3, [5.0, 5.0], "a"), (4, [5.0, 6.0], "b")]
+    for bad in ((5, [1.0, 2.0], None), (5, [float("nan"), 1.0], "a"), (5, [None, 1.0], "a"), (5, [1.0], "a"), (4, [2.0, 2.0], "a"), (None, [1.0, 1.0], "a"), (5, None, "b")):
+        with pytest.raises(ValueError):
+            run(spark.createDataFrame([*good, bad], schema), 2, b)
+    with pytest.raises(ValueError):
+        run(spark.createDataFrame(good, schema), 0, b)
+    many = run(spark.createDataFrame(good, schema), 9, b)  # more centers than points
+    assert many.assignment.count() == 4 and len(many.centers.ids) <= 9
+
+
+def test_ladder_of_few_places_and_of_a_prefix_of_one_place(spark):
+    rows = [(i, [0.0], "a" if i % 2 else "b", i) for i in range(20)]
+    schema = "id long, vec array<double>, group string, seq long"
+    b = B.Bounds(("a", "b"), np.array([0.1, 0.1]), np.array([0.9, 0.9]))
+    assert two_pass.data_ladder(spark.createDataFrame(rows, schema), 2, 0.5, "euclidean").tolist() == [0.0]
+    far = rows + [(20, [1e-9], "a", 20), (21, [1e9], "b", 21)]
+    g = two_pass.data_ladder(spark.createDataFrame(far, schema), 2, 0.5, "euclidean", prefix=5)
+    assert g[0] <= 0.5e-9 * 1.01 and g[-1] >= 1e9
+    r = two_pass.fair_two_pass(spark.createDataFrame(rows, schema), 2, b)
+    assert result.objective(r.assignment) == 0
+
+
+def test_no_shuffle_of_points_in_a_threshold_round(spark):
+    x, g = random_points(5, 300)
+    chunked = ladder.ordered_chunks(frame(spark, x, g), 7)
+    plans = []
+    real = type(chunked).collect
+    try:
+        type(chunked).collect = lambda self: plans.append(self._jdf.queryExecution().executedPlan().toString()) or real(self)
+        ladder.threshold_pass(chunked, np.array([8.0, 15.0]), 25)
+    finally:
+        type(chunked).collect = real
+    assert plans and all(p.count("Exchange") == 1 and p.index("Exchange") < p.index("MapInArrow") for p in plans)  # only the found centers are sorted
+
+
+def test_weighted_assignment_on_frames(spark):
+    rng = np.random.default_rng(4)
+    points = spark.createDataFrame([(i, [float(v) for v in rng.integers(0, 50, 2)], "ab"[i % 2], int(rng.integers(1, 30))) for i in range(40)], "id long, vec array<double>, group string, weight long")
+    centers = spark.createDataFrame([(7, [10.0, 10.0]), (9, [40.0, 40.0])], "center_ix int, center_vec array<double>")
+    b = B.Bounds(("a", "b"), np.array([0.3, 0.3]), np.array([0.7, 0.7]))
+    totals = {}
+    for kind in ("none", "total_distance"):
+        quota, found = weighted.weighted_fair_assign(points, centers, b, secondary=kind)
+        got = {r["id"]: r["n"] for r in quota.groupBy("id").agg(F.sum("amount").alias("n")).collect()}
+        assert got == {r["id"]: r["weight"] for r in points.collect()}
+        profile = weighted.assignment_profile(quota).collect()
+        assert {r["center_ix"] for r in profile} <= {7, 9} and max(r["used_radius"] for r in profile) <= found.radius
+        assert all(max(0.3 * r["total"] - r["amount"], r["amount"] - 0.7 * r["total"]) < 2 for r in profile)
+        totals[kind] = quota.agg(F.sum(F.col("amount") * F.col("distance"))).first()[0]
+    assert totals["total_distance"] <= totals["none"] * 1.001
+    with pytest.raises(weighted.TooLarge):
+        weighted.weighted_fair_assign(points, centers, b, max_lp_vars=10)
+    assert weighted.weighted_fair_assign(points.limit(0), centers, b)[0].count() == 0
+
+
+def test_machine_sizing():
+    assert two_round.machines_for(10, 2, 5, 2) == 1
+    assert two_round.machines_for(15_000, 3, 10, 2) == 27
+    big = two_round.machines_for(2 * 10**11, 64, 100, 3)
+    assert big * (256 << 20) >= 2 * 10**11 * (4 * 8 * 64 + 128)
+
+
+def test_live_pass_goes_on_after_a_restart(spark, tmp_path):
+    x, g = random_points(8, 90)
+    p = frame(spark, x, g)
+    guesses, path, source = [8.0, 15.0, 40.0], f"file://{tmp_path}/live", f"{tmp_path}/in"
+    stream = lambda: spark.readStream.schema(p.schema).option("maxFilesPerTrigger", 1).parquet(source)
+    p.where("seq < 30").coalesce(1).write.mode("append").parquet(source)
+    p.where("seq >= 30 AND seq < 60").coalesce(1).write.mode("append").parquet(source)
+    live.run_live(stream(), guesses, 12, path=path)
+    p.where("seq >= 60").coalesce(1).write.mode("append").parquet(source)
+    again = live.run_live(stream(), guesses, 12, path=path)  # a new object over the same folder
+    states, counts = again.result()
+    assert len(again._batches()) == 4 and again.points().count() == 90
+    for i, s in enumerate(states):
+        want, reps = sequential_pass(x, s.guess, 12)
+        assert s.alive == (reps is not None)
+        if s.alive:
+            assert s.ids == want and sum(c["weight"] for c in counts[i]) == 90
+    again(p.where("seq >= 60"), 2)  # a batch that is run again replaces itself
+    assert [s.ids for s in again.result()[0]] == [s.ids for s in states] and again.points().count() == 90
