@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -472,31 +474,32 @@ def ladder_lazy_events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # --- experiment workloads --------------------------------------------------------------------------------------------
 
-BENCH = "workload string, data string, method string, k int, machines int, status string, objective double, normalised double, max_violation double, lp_variables long, programs int, levels int, rows_up long, seconds_centers double, seconds_program double, seconds_spread double"
+BENCH = "workload string, data string, method string, k int, machines int, status string, objective double, normalised double, max_violation double, lp_variables long, programs int, levels int, rows_up long, seconds_centers double, seconds_program double, seconds_spread double, seconds_total double, peak_items long"
 
 
 def bench_row(workload: str, data: str, method: str, points: DataFrame, k: int, vanilla: float | None, machines: int = 10, **options) -> tuple:
     if method in ("two_round", "vanilla_two_round"):
         options["machines"] = machines
+    began = time.perf_counter()
     try:
         r, b = run_method(method, points, k, METRIC.get(data, "euclidean"), **options)
         m = result.measure(r, b, vanilla)
     except baselines.DidNotFinish:
-        return (workload, data, method, k, machines, "did not finish", *[None] * 10)
+        return (workload, data, method, k, machines, "did not finish", *[None] * 10, time.perf_counter() - began, None)
     num = lambda c, f: f(m[c]) if m.get(c) is not None else None
     return (workload, data, method, k, machines, "finished", m["objective"], num("normalised", float), num("max_violation", float), num("lp_variables", int), num("programs", int), num("levels", int),
-            num("rows_up", int), num("seconds_centers", float), num("seconds_program", float), num("seconds_spread", float))
+            num("rows_up", int), num("seconds_centers", float), num("seconds_program", float), num("seconds_spread", float), time.perf_counter() - began, num("peak_items", int))
 
 
-def sweep(spark: SparkSession, sf_dir: str, workload: str, data: list[str], methods: list[str], ks: list[int], machines: list[int] = (10,), **options) -> DataFrame:
+def sweep(spark: SparkSession, sf_dir: str, workload: str, data: list[str], methods: list[str], ks: list[int], machines: list[int] = (10,), times: int = 1, **options) -> DataFrame:
     rows = []
     for name in data:
-        points = scratch.keep(POINTS[name](spark, sf_dir), name)
+        points = scratch.keep(POINTS[name](spark, sf_dir) if times == 1 else T.fx_loans(spark, sf_dir, times), name)
         n = points.count()
         for k in [k for k in ks if k < n / 4]:
             v, _ = run_method("vanilla_single", points, k, METRIC.get(name, "euclidean"))
             vanilla = result.objective(v.assignment)
-            rows += [bench_row(workload, name, m, points, k, vanilla, x, **(options if m in ("two_round", "two_pass") else {})) for m in methods for x in machines]
+            rows += [bench_row(workload, name, m, points, k, vanilla, x, **(options if m in ("two_round", "two_pass") else {k_: v_ for k_, v_ in options.items() if k_ == "delta"})) for m in methods for x in machines]
     return rows_frame(spark, rows, BENCH)
 
 
@@ -568,6 +571,44 @@ def bench_eps(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows_frame(spark, [bench_row(f"eps {e}", "stream", "two_pass", points, 5, None, eps=e) for e in (0.25, 0.5, 1.0)], BENCH)
 
 
+@query
+def bench_stability(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How much the normalised objective moves with the number of machines."""
+    rows = sweep(spark, sf_dir, "machines", ["billing"], ["two_round"], [10], [5, 10, 20, 50], max_lp_vars=10**9)
+    return rows.groupBy("data", "k").agg(F.count(F.lit(1)).alias("runs"), F.avg("normalised").alias("mean_normalised"), F.stddev("normalised").alias("deviation"))
+
+
+@query
+def bench_speedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds of the reach-signature program over seconds of the two-round method, same data and k."""
+    rows = sweep(spark, sf_dir, "time", ["billing", "profiles"], ["two_round", "signature"], [10])
+    took = lambda m: F.max(F.when(F.col("method") == m, F.col("seconds_total")))
+    return rows.groupBy("data", "k").agg(took("signature").alias("signature"), took("two_round").alias("two_round")).withColumn("speed_up", F.col("signature") / F.col("two_round"))
+
+
+#: The whole grid of the experiments (the registered queries above are its small corner): what `bench.py --workloads` runs.
+ALL_K = [5, 10, 20, 50, 100]
+GRID = [
+    ("W1-W2", ["billing", "vectors", "profiles"], ["vanilla_single", "vanilla_two_round", "two_round", "signature", "single"], ALL_K, [10], {}),
+    ("W1-W2 W8", ["loans"], ["vanilla_single", "vanilla_two_round", "two_round", "signature", "single"], [10, 50], [10], {}),
+    ("W3 W10", ["billing"], ["two_round"], [50], [5, 10, 20, 50], {"max_lp_vars": 10**9}),
+    ("W4-W5", ["stream"], ["vanilla_single", "two_pass", "two_round", "coreset"], ALL_K, [10], {}),
+    ("W8 x10", ["loans"], ["vanilla_single", "vanilla_two_round", "two_round"], [10], [10], {"times": 10}),
+    ("W11", ["profiles"], ["two_round"], [100], [10], {}),
+    *((f"W13 eps {e}", ["stream"], ["two_pass"], [10], [10], {"eps": e}) for e in (0.1, 0.25, 0.5, 1.0)),
+]
+
+
+def workloads(spark: SparkSession, sf_dir: str, only: str = ""):
+    """Rows (dicts of BENCH) of the whole grid, data set by data set, at the reference's fairness parameter 0.01."""
+    for name, data, methods, ks, machines, options in GRID:
+        if only in name:
+            for one in data:
+                for k in ks:
+                    for row in sweep(spark, sf_dir, name, [one], methods, [k], machines, delta=0.01, **options).collect():
+                        yield row.asDict()
+
+
 @query
 def bench_local_centers(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Finer summaries: 1, 2, 4 and 8 times k local centers."""
