@@ -424,7 +424,7 @@ def weighted_row(spark: SparkSession, sf_dir: str, **options) -> DataFrame:
     lower, upper = dict(zip(b.groups, b.lower)), dict(zip(b.groups, b.upper))
     worst = max(max(lower[r["group"]] * r["total"] - r["amount"], r["amount"] - upper[r["group"]] * r["total"]) for r in profile.collect())  # centers x groups rows
     n, amount, far = quota.agg(F.count_distinct("id"), F.sum("amount"), F.max("distance")).first()
-    return rows_frame(spark, [(n, amount, worst < 2, far <= found.radius)], "points long, weight long, violation_ok boolean, within_radius boolean")
+    return rows_frame(spark, [(n, amount, bool(worst < 2), bool(far <= found.radius))], "points long, weight long, violation_ok boolean, within_radius boolean")
 
 
 for _name, _options in (("", {}), ("_total_distance", {"secondary": "total_distance"})):
