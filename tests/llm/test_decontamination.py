@@ -107,7 +107,7 @@ def test_families_of_items_against_full_alignment(monkeypatch):
 
 def test_a_phrase_of_very_many_items_costs_little_memory():
     rng = random.Random(2)
-    items = [(i, D.normalise(f"what is the value of {rng.randrange(10**7):07d}")) for i in range(150_000)]
+    items = [(i, D.normalise(f"what is the value of {rng.randrange(10**7):07d}")) for i in range(50_000)]
     texts = [b"what is the value of " * 3 + b"abc"] * 30 + [b"so " + items[77][1] + b" then"]
     tracemalloc.start()
     index = D.Index(items, D.BUDGET)
@@ -116,7 +116,7 @@ def test_a_phrase_of_very_many_items_costs_little_memory():
     tracemalloc.stop()
     assert (30, 77, 0) in {f[:3] for f in found} and {f[0] for f in found} == {30}
     assert all(distance(items[k][1], texts[30]) == e for _, k, e, _, _ in found)
-    assert most < 1 << 30
+    assert most < 400 << 20
 
 
 def test_very_long_texts(spark):

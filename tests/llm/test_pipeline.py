@@ -2,7 +2,9 @@ from collections import Counter
 
 
 import corpus_pipeline
-from equicenter.llm import decontamination, simhash_dedup
+from equicenter.llm import decontamination
+
+from test_similar_sets import kept_by_brute_force
 
 
 def test_stages_take_effect(spark, sf):
@@ -29,14 +31,10 @@ def test_stages_take_effect(spark, sf):
             for r in after:
                 own = before[r["doc_id"]]
                 kept = [x for x in own["text"].split("\n") if (own["source"], x) not in bad]
-                assert r["text"] == ("\n".join(kept) if any(x.strip() for x in kept) else own["text"]) and r["n_chars"] == len(r["text"])
+                assert r["text"] == "\n".join(kept) and r["n_chars"] == len(r["text"])
         elif name == "simhash_near_dedup":
-            fps = {d: simhash_dedup.majority(simhash_dedup.shingle_hashes(simhash_dedup.words(r["text"]), 3)) for d, r in before.items()}
-            comp = {d: d for d in fps}
-            for _ in range(20):
-                for a in fps:
-                    comp[a] = min(comp[b] for b in fps if ((fps[a] ^ fps[b]) & (2**64 - 1)).bit_count() <= 2)
-            assert set(ids) == set(comp.values())
+            rows = [(d, r["text"]) for d, r in before.items()]
+            assert set(ids) == {rows[i][0] for i in kept_by_brute_force(rows)[0]}
         elif name == "benchmark_decontamination":
             items = [decontamination.normalise(r["text"]) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
             leaks = {d for d, r in before.items() if any(i in decontamination.normalise(r["text"]) for i in items)}
@@ -50,3 +48,24 @@ def test_stages_take_effect(spark, sf):
 def test_run_writes_and_rereads_every_stage(spark, sf):
     out = corpus_pipeline.run(spark, sf)
     assert {"doc_id", "piece", "sequence_id", "offset"} <= set(out.columns) and out.count() > 100
+
+
+def test_stages_on_hard_tables(spark, sf):
+    """Nulls, blanks, repeated rows and ids, a very long text, and empty tables."""
+    schema = spark.read.parquet(f"{sf}/documents.parquet").schema
+    prose = [r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").where("lang = 'en'").limit(30).collect()]
+    rows = [(i, x, "en", f"s{i}", len(x)) for i, x in enumerate(prose)]
+    rows += [rows[0], (0, prose[1] + " other", "en", "s0", 9), (None, prose[2], None, None, None), (None, None, None, None, None), (90, "", "en", "", 0), (91, " " * 10**6, None, "s", 10**6), (92, "word " * 10**5, "en", "s", 1)]
+    for given in (rows, []):
+        now = spark.createDataFrame(given, schema)
+        for name, stage in corpus_pipeline.STAGES:
+            out = stage(spark, now, sf)
+            got = out.collect()
+            if name != "best_fit_packing":
+                assert out.columns == [f.name for f in schema] and len(got) <= now.count()
+            if name == "language_id":
+                assert len(got) > 20 if given else not got
+            if name == "simhash_near_dedup" and given:
+                assert len([r for r in got if r["doc_id"] == 0]) <= 2
+            now = spark.createDataFrame(got, out.schema)
+        assert bool(got) == bool(given)
