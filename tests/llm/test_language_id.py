@@ -87,3 +87,35 @@ def test_repeated_rows_are_learned_once_and_long_texts_are_read(spark):
     df = spark.createDataFrame(docs, "doc_id long, text string, lang string")
     assert len(L.sample(df, 100)[1]) == 3
     assert L.predict(df, L.train(df)).count() == 53
+
+
+def test_decoding_against_plain_recomputation(spark):
+    """Features, bit losses and the choice of the codeword, with dictionaries and loops."""
+    import math
+
+    data = rows(120)
+    df = spark.createDataFrame([(r[0], r[1], r[2]) for r in data], "doc_id long, text string, lang string")
+    m = L.train(df)
+    got = {r["doc_id"]: r for r in L.predict(df, m).collect()}
+    for doc_id, text, *_ in data:
+        if not L.has_letter(text):
+            assert got[doc_id]["lang_pred"] == "und"
+            continue
+        raw, counts = f" {text.lower()} ".encode(), {}
+        for n in (2, 3):
+            for i in range(len(raw) - n + 1):
+                gram = int.from_bytes(raw[i : i + n], "little") + (1 << 24 if n == 3 else 0)
+                slot = (gram * 2654435761 % 2**32) >> 20
+                counts[slot] = counts.get(slot, 0) + 1
+        total = sum(counts.values())
+        losses = []
+        for code in m.code:
+            loss = 0.0
+            for bit, sign in enumerate(code):
+                margin = sum(math.sqrt(c / total) * float(m.weights[s, bit]) for s, c in counts.items()) + float(m.bias[bit])
+                loss += float(m.trust[bit]) * math.log1p(math.exp(-margin * float(sign)))
+            losses.append(loss / float(m.trust.sum()))
+        order = sorted(range(len(losses)), key=lambda k: losses[k])
+        if losses[order[1]] - losses[order[0]] > 1e-4:
+            assert got[doc_id]["lang_pred"] == m.languages[order[0]] and got[doc_id]["runner_up"] == m.languages[order[1]] or losses[order[2]] - losses[order[1]] < 1e-4
+        assert got[doc_id]["ambiguous"] == (losses[order[1]] - losses[order[0]] < 0.05) or abs(losses[order[1]] - losses[order[0]] - 0.05) < 1e-3

@@ -69,3 +69,40 @@ def test_training_lowers_perplexity():
 def test_edges(spark):
     assert scored(spark, [(1, None)])[0]["n_tokens"] == 1
     assert L.score(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_scores_against_plain_recomputation(spark, monkeypatch):
+    """Counts, classes, softmax over classes and shares within classes, with dictionaries and loops."""
+    nets = []
+    real = L.train
+    monkeypatch.setattr(L, "train", lambda *a: nets.append(real(*a)) or nets[-1])
+    rng = random.Random(3)
+    vocabulary = [f"{rng.choice('abcdefgh')}{rng.choice('xyz')}{i}" for i in range(500)]
+    texts = [" ".join(rng.choices(vocabulary, weights=range(500, 0, -1), k=rng.randrange(0, 60))) for _ in range(60)] + [None, "never seen Words", "A " * 300]
+    out = {r["doc_id"]: r for r in L.score(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    split = lambda x: (x or "").lower().split()
+    training = [x for i, x in enumerate(texts) if zlib.crc32(str(i).encode()) % 5 != 1]
+    counts = Counter(w for x in training for w in split(x))
+    tops = [w for w, _ in sorted(counts.items(), key=lambda c: (-c[1], c[0]))[: L.TOPS]]
+    group = lambda w: 1 + L.TOPS + zlib.crc32(w.encode()[:2]) % L.GROUPS
+    of = lambda w: 1 + tops.index(w) if w in tops else group(w)
+    tokens, words = Counter(), Counter()
+    for w, n in counts.items():
+        if w not in tops:
+            tokens[group(w)] += n
+            words[group(w)] += 1
+    net = nets[0]
+    assert set(out) == set(range(len(texts)))
+    for i, x in enumerate(texts):
+        classes, total = [0] * L.ORDER, 0.0
+        for w in [*split(x), None]:
+            h = sum(net.context[classes[-1 - j]].astype(float) * net.scale[j] for j in range(L.ORDER))
+            logits = [float(t @ h + b) for t, b in zip(net.target.astype(float), net.bias)]
+            most = max(logits)
+            c = 0 if w is None else of(w)
+            total += (logits[c] - most - math.log(sum(math.exp(z - most) for z in logits))) / math.log(10)
+            if c > L.TOPS:
+                total += math.log10((counts[w] + 0.5) / (tokens[c] + 0.5 * (words[c] + 1)))
+            classes.append(c)
+        assert abs(out[i]["score"] - total) < 1e-3 * max(1, abs(total))
+        assert out[i]["n_tokens"] == len(split(x)) + 1
