@@ -1,7 +1,7 @@
 """Intermediate tables that survive the loss of executors.
 
-Every table goes as Parquet below the folder the session names in ``spark.checkpoint.dir``; only where that is unset
-(tests, a laptop) a folder of the local machine is used and removed at exit.
+Every table goes as Parquet below the folder the session names in ``spark.checkpoint.dir``; only where that is unset and
+driver and tasks are one process (tests, a laptop) a folder of the local machine is used and removed at exit.
 """
 
 from __future__ import annotations
@@ -21,6 +21,9 @@ def root(spark: SparkSession) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _local:
         _local.append(tempfile.mkdtemp(prefix="equicenter-"))
         atexit.register(shutil.rmtree, _local[0], ignore_errors=True)

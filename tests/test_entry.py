@@ -23,3 +23,19 @@ def test_import_without_llm(tmp_path):
     shutil.copy(f"{root}/__spark_entry__.py", tmp_path)
     code = "import __spark_entry__ as e; q = e.queries(); assert 'fair_two_round_billing' in q and not any(n.startswith('op') for n in q)"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True, env={k: v for k, v in os.environ.items() if k != "PYTHONPATH"})
+
+
+def test_a_cluster_needs_a_shared_folder(spark):
+    import pytest
+
+    from equicenter.plans import scratch
+
+    class Context:
+        master = "yarn"
+
+    class Session:
+        sparkContext, conf = Context, type("Conf", (), {"get": staticmethod(lambda key, default=None: default)})
+
+    with pytest.raises(RuntimeError):
+        scratch.root(Session)
+    assert scratch.root(spark)
