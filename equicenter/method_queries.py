@@ -411,7 +411,7 @@ def fair_overlap_invariants_docs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def weighted_points(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, B.Bounds]:
     """Customers as weighted points, the weight one and the number of the id's last digit; the first four ids as centers."""
-    points = T.fx_billing(spark, sf_dir).withColumn("weight", 1 + F.pmod("id", F.lit(10)))
+    points = scratch.keep(T.fx_billing(spark, sf_dir).withColumn("weight", 1 + F.pmod("id", F.lit(10))), "points")
     centers = fixed_centers(points, 4).frame(spark).select("center_ix", "center_vec")
     counts = {r["group"]: r["n"] for r in points.groupBy("group").agg(F.sum("weight").alias("n")).collect()}
     return points, centers, B.from_counts(counts, 0.1)

@@ -10,15 +10,13 @@ from equicenter.functions import bounds as B
 from equicenter.functions.metrics import block
 from equicenter.lp.assign import Assigned, assign
 from equicenter.lp.fair import Weighted
+from equicenter.operators import classes
+from equicenter.operators.classes import TooLarge
 from equicenter.operators.traversal import matrix
 
 QUOTA = "id long, group string, center_ix int, amount long, distance double"
 
 
-class TooLarge(ValueError):
-    """More variables than one program may have: summarise first (`operators.summary.levels`)."""
-
-
 def weighted_fair_assign(
     points: DataFrame, centers: DataFrame, bounds: B.Bounds, *, radius: float | None = None, metric: str = "euclidean", rounding: str = "flow",
     secondary: str = "none", max_lp_vars: int = 50_000,
@@ -26,19 +24,22 @@ def weighted_fair_assign(
     """`points`: id, vec, group, weight (a row per weighted point and group); `centers`: center_ix, center_vec. -> QUOTA, positive amounts only.
 
     `radius` None: the smallest that works. `secondary` "total_distance": among the solutions at that radius one of small
-    total distance. The program runs on the driver, so its size is checked first. An empty side gives an empty quota (points
-    without any center are an error)."""
+    total distance. The program runs on the driver. With more than `max_lp_vars` pairs of points and centers the points stay where
+    they are and it runs over classes of points, with the same radius (`operators.classes`; total distances are then in
+    steps); only more variables than that over classes are `TooLarge`: summarise first (`operators.summary.levels`). An empty side
+    gives an empty quota (points without any center are an error)."""
     spark = points.sparkSession
     n, k = points.count(), centers.count()
-    if n * k > max_lp_vars:
-        raise TooLarge(f"{n} x {k} variables, over {max_lp_vars}")
     if not n:
         return spark.createDataFrame([], QUOTA), Assigned(np.zeros((0, k), np.int64), 0.0)
     if not k:
         raise B.Infeasible("no centers")
-    p = points.select("id", "vec", "group", "weight").orderBy("id", "group").toArrow()
     c = centers.select("center_ix", "center_vec").orderBy("center_ix").toArrow()
-    groups, ids, ix = p["group"].to_pylist(), p["id"].to_pylist(), c["center_ix"].to_pylist()
+    ix = c["center_ix"].to_pylist()
+    if n * k > max_lp_vars:
+        return classes.fair_assign(points, matrix(c["center_vec"]), bounds, names=ix, radius=radius, metric=metric, rounding=rounding, secondary=secondary, max_vars=max_lp_vars)
+    p = points.select("id", "vec", "group", "weight").orderBy("id", "group").toArrow()
+    groups, ids = p["group"].to_pylist(), p["id"].to_pylist()
     w = Weighted(block(metric, matrix(p["vec"]), matrix(c["center_vec"])), bounds.member(groups), p["weight"].to_numpy().astype(np.int64), bounds.lower, bounds.upper)
     found = assign(w, radius, rounding, secondary=secondary)
     if found is None:

@@ -342,6 +342,25 @@ def test_weighted_assignment_on_frames(spark):
     assert weighted.weighted_fair_assign(points.limit(0), centers, b)[0].count() == 0
 
 
+@pytest.mark.parametrize("kind", ["none", "total_distance"])
+def test_weighted_assignment_over_classes_equals_the_one_over_points(spark, kind):
+    """More pairs than one program may have: the same radius, every weight handed out, bounds held."""
+    rng = np.random.default_rng(6)
+    points = spark.createDataFrame([(i, [float(v) for v in rng.integers(0, 50, 2)], "ab"[i % 2], int(rng.integers(1, 30))) for i in range(60)], "id long, vec array<double>, group string, weight long").repartition(3)
+    centers = spark.createDataFrame([(7, [10.0, 10.0]), (9, [40.0, 40.0]), (8, [25.0, 30.0])], "center_ix int, center_vec array<double>")
+    b = B.Bounds(("a", "b"), np.array([0.4, 0.4]), np.array([0.6, 0.6]))
+    plain, one = weighted.weighted_fair_assign(points, centers, b, secondary=kind)
+    quota, found = weighted.weighted_fair_assign(points, centers, b, secondary=kind, max_lp_vars=150)
+    assert found.radius == one.radius
+    assert {r["id"]: r["n"] for r in quota.groupBy("id").agg(F.sum("amount").alias("n")).collect()} == {r["id"]: r["weight"] for r in points.collect()}
+    assert all(max(0.4 * r["total"] - r["amount"], r["amount"] - 0.6 * r["total"]) < 2 and r["used_radius"] <= found.radius for r in weighted.assignment_profile(quota).collect())
+    at, to = {r["id"]: r["vec"] for r in points.collect()}, {r["center_ix"]: r["center_vec"] for r in centers.collect()}
+    assert all(r["distance"] == pytest.approx(math.dist(at[r["id"]], to[r["center_ix"]])) for r in quota.collect())
+    cost = lambda q: q.agg(F.sum(F.col("amount") * F.col("distance"))).first()[0]
+    if kind == "total_distance":
+        assert cost(quota) <= cost(plain) + found.radius / 2 * quota.agg(F.sum("amount")).first()[0]
+
+
 def test_machine_sizing():
     assert two_round.machines_for(10, 2, 5, 2) == 1
     assert two_round.machines_for(15_000, 3, 10, 2) == 27
