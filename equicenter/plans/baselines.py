@@ -13,7 +13,7 @@ from equicenter.functions import bounds as B
 from equicenter.functions.metrics import block
 from equicenter.lp.assign import assign
 from equicenter.lp.fair import Weighted, smallest_radius
-from equicenter.operators import ladder, spread, summary
+from equicenter.operators import classes, ladder, spread, summary
 from equicenter.operators.traversal import Centers, assign_nearest, farthest_first, farthest_first_block, matrix, partition_centers, with_machine, with_nearest
 from equicenter.plans import scratch
 from equicenter.plans.result import FairResult
@@ -44,15 +44,25 @@ def vanilla_two_round(points: DataFrame, k: int, *, machines: int = 10, metric:
     return FairResult(centers, assign_nearest(points, centers, metric), {"method": "vanilla_two_round", "k": k, "machines": machines, "seconds_centers": time.perf_counter() - began})
 
 
-def fair_single(points: DataFrame, k: int, bounds: B.Bounds, *, metric: str = "euclidean", max_vars: int = 2_000_000, rounding: str = "flow") -> FairResult:
-    """Traversal and a program over all points on one machine: n x k variables, hence the guard."""
+def fair_single(points: DataFrame, k: int, bounds: B.Bounds, *, metric: str = "euclidean", max_vars: int = 2_000_000, max_merged: int = 200_000, rounding: str = "flow") -> FairResult:
+    """Traversal and one program over all points. Up to `max_vars` of its n x k variables everything is on one machine; above, points
+    of equal group and reach are merged where they lie, which leaves radius and bounds as they are, and only more than `max_merged`
+    (or `max_vars`) merged variables are too many."""
+    points = scratch.keep(points.select("id", "vec", "group"), "points")
     n, _ = validate(points, k)
     if not n:
         return nothing(points, "fair_single", k)
-    if n * k > max_vars:
-        raise DidNotFinish(f"{n} x {k} variables, over {max_vars}")
     began = time.perf_counter()
     centers = farthest_first(points, k, metric)
+    if n * k > max_vars:
+        middle = time.perf_counter()
+        try:
+            quota, found = classes.fair_assign(points.withColumn("weight", F.lit(1)), centers.vec, bounds, metric=metric, rounding=rounding, max_vars=min(max_vars, max_merged))
+        except classes.TooLarge as large:
+            raise DidNotFinish(str(large)) from large
+        return FairResult(centers, quota.select("id", "group", "center_ix", "distance"), {
+            "method": "fair_single", "k": k, "radius": found.radius, "displacement": 0.0, "quota_total": int(found.amount.sum()), "programs": found.report.programs, "lp_variables": found.report.variables,
+            "lp_rows": found.report.rows, "seconds_centers": middle - began, "seconds_program": time.perf_counter() - middle})
     t = points.select("id", "vec", "group").orderBy("id").toArrow()  # guarded above
     groups = t["group"].to_pylist()
     p = Weighted(block(metric, matrix(t["vec"]), centers.vec), bounds.member(groups), np.ones(n, np.int64), bounds.lower, bounds.upper)

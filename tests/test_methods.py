@@ -175,6 +175,16 @@ def test_prior_method_equals_single_machine_program(spark):
         baselines.fair_single(points, 5, b, max_vars=100)
 
 
+def test_single_program_of_more_pairs_than_one_machine_holds(spark):
+    x, g = random_points(9, 150)
+    points = frame(spark, x, g)
+    b = B.from_counts(B.share_counts(points), 0.1)
+    one, merged = baselines.fair_single(points, 5, b), baselines.fair_single(points, 5, b, max_vars=400)
+    assert merged.report["radius"] == one.report["radius"] and merged.report["quota_total"] == 150
+    m = result.measure(merged, b)
+    assert m["points"] == 150 and m["max_violation"] < 2 and m["objective"] <= one.report["radius"] and merged.assignment.select("id").distinct().count() == 150
+
+
 def test_policies_roundings_overlap(spark):
     x, g = random_points(10, 120)
     points = frame(spark, x, g)
