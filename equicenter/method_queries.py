@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from equicenter import oracles as O
 from equicenter.functions import bounds as B
 from equicenter.functions import metrics
-from equicenter.operators import ladder, spread, summary
+from equicenter.operators import ladder, pairs, spread, summary
 from equicenter.operators import traversal as TR
 from equicenter.plans import baselines, result, scratch, two_pass, two_round, weighted
 from equicenter.sources import tables as T
@@ -293,11 +293,9 @@ def lp_size_customer(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(sql=f"WITH p AS ({O.SUPPLIER}) SELECT CAST(min({O.gap(O.dims(2), 'a.', 'b.')}) AS BIGINT) AS least2, CAST(max({O.gap(O.dims(2), 'a.', 'b.')}) AS BIGINT) AS most2 FROM p a, p b WHERE a.id < b.id AND {O.gap(O.dims(2), 'a.', 'b.')} > 0")
 def aspect_ratio_supplier(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Least and largest positive squared distance: exact, on the one table small enough for all pairs."""
-    p = T.fx_tiny(spark, sf_dir)
-    q = p.select(F.col("id").alias("jd"), F.col("vec").alias("w"))
-    d2 = p.join(q, F.col("id") < F.col("jd")).select(metrics.squared(F.col("vec"), F.col("w")).cast("long").alias("d2")).where("d2 > 0")
-    return d2.agg(F.min("d2").alias("least2"), F.max("d2").alias("most2"))
+    """Least and largest positive squared distance, exact: nearest pair by a grid, farthest pair by hulls."""
+    _, least, most = pairs.extremes(T.supplier_features(spark, sf_dir))
+    return rows_frame(spark, [(least, most or None)], "least2 long, most2 long")
 
 
 # --- whole methods ---------------------------------------------------------------------------------------------------
