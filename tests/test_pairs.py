@@ -29,3 +29,13 @@ def test_more_suppliers_than_pairs_could_be_made_of(spark):
     grid = spark.range(n).select("id", (F.col("id") % 500 * 10).alias("x0"), (F.floor(F.col("id") / 500) * 10).alias("x1"))
     far = spark.createDataFrame([(n, 4003, 4004)], "id long, x0 long, x1 long")
     assert pairs.extremes(grid.unionAll(far)) == (n * (n + 1) // 2, 9 + 16, 4990**2 + 7990**2)
+
+
+def test_ladder_of_many_suppliers(spark, tmp_path):
+    """20,000 suppliers at places of their own: all pairs would be 200 million."""
+    from equicenter import method_queries
+
+    s = spark.range(20_000).select(F.col("id").alias("s_suppkey"), (F.col("id") % 25).cast("int").alias("s_nationkey"), (F.floor(F.col("id") / 25) * 1.5).alias("s_acctbal"))
+    s.write.parquet(f"{tmp_path}/supplier.parquet")
+    assert tuple(method_queries.QUERIES["ladder_aspect_supplier"](spark, str(tmp_path)).first()) == (1, True, True)
+    assert tuple(method_queries.QUERIES["aspect_ratio_supplier"](spark, str(tmp_path)).first()) == (150**2, (799 * 150) ** 2 + 240_000**2)
