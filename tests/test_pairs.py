@@ -39,3 +39,11 @@ def test_ladder_of_many_suppliers(spark, tmp_path):
     s.write.parquet(f"{tmp_path}/supplier.parquet")
     assert tuple(method_queries.QUERIES["ladder_aspect_supplier"](spark, str(tmp_path)).first()) == (1, True, True)
     assert tuple(method_queries.QUERIES["aspect_ratio_supplier"](spark, str(tmp_path)).first()) == (150**2, (799 * 150) ** 2 + 240_000**2)
+
+
+def test_self_join_counts_suppliers_without_balance_or_nation(spark, tmp_path):
+    """As the SQL: a null coordinate has no distance, but its row is in pairs."""
+    from equicenter import support_queries
+
+    spark.createDataFrame([(1, 0, 1.0), (2, 99, 2.0), (3, None, 5.0), (4, 1, None)], "s_suppkey long, s_nationkey int, s_acctbal double").write.parquet(f"{tmp_path}/supplier.parquet")
+    assert tuple(support_queries.QUERIES["self_join_pairs"](spark, str(tmp_path)).first()) == (6, 100**2 + 990_000**2)
