@@ -17,3 +17,9 @@ def test_shortest_paths_between_nations_and_segments(spark, tmp_path):
     for m in nodes:
         want |= {(a, b): min(d, want[a, m] + want[m, b]) for (a, b), d in want.items() if m not in (a, b)}
     assert got == want and got["A", "C"] == 1010
+
+
+def test_cloud_around_given_customers(spark, tmp_path):
+    rows = [(i, i % 25, float(i), "A") for i in range(5003, 5023)]
+    got = support_queries.QUERIES["source_skewed_cloud"](spark, customers(spark, tmp_path, rows)).first()
+    assert tuple(got) == (20, 5003, 5022, 18)
