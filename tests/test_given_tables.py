@@ -23,3 +23,9 @@ def test_cloud_around_given_customers(spark, tmp_path):
     rows = [(i, i % 25, float(i), "A") for i in range(5003, 5023)]
     got = support_queries.QUERIES["source_skewed_cloud"](spark, customers(spark, tmp_path, rows)).first()
     assert tuple(got) == (20, 5003, 5022, 18)
+
+
+def test_ladder_begins_and_ends_with_the_data(spark, tmp_path):
+    spark.createDataFrame([(16.0,), (-5.0,), (60.0,), (20.0,)], "o_totalprice double").write.parquet(f"{tmp_path}/orders.parquet")
+    got = support_queries.QUERIES["sql_cte_recursive"](spark, str(tmp_path)).collect()
+    assert [tuple(r) for r in got] == [(0, 16.0), (1, 24.0), (2, 36.0), (3, 54.0), (4, 81.0)]
