@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .memory import frugal
+
 Q, BUDGET, BLOCK_BYTES, RUN_BYTES = 8, 0.1, 4 << 20, 1 << 20
 # ASCII letters and digits and all bytes of other characters stay
 _SPACES = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
@@ -413,5 +415,5 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, budget: float = BUD
                     clean[[doc for doc, *_ in search(index, texts)]] = False
                     yield batch.slice(first, len(texts)).filter(pa.array(clean))
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = docs.mapInArrow(frugal(run), docs.schema)
     return docs

@@ -24,6 +24,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from .memory import frugal
+
 DIM = 4096
 SAMPLE_ROWS = 4000
 RESULT = "doc_id long, lang_pred string, score double, runner_up string, ambiguous boolean"
@@ -150,7 +152,7 @@ def predict(docs: DataFrame, model: Model, ambiguous_below: float = 0.05) -> Dat
                 cols = [part.column(0), *map(pa.array, decide(known.value, part.column(1).to_pylist(), ambiguous_below))]
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "lang_pred", "score", "runner_up", "ambiguous"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, RESULT)
+    return docs.select("doc_id", "text").mapInArrow(frugal(run), RESULT)
 
 
 def fold(doc_id: Column, folds: int) -> Column:
@@ -178,4 +180,4 @@ def keep_identified(docs: DataFrame, folds: int = 3, held_out_fold: int = 1, amb
                 lang, _, _, close = decide(known.value, part.column(at).to_pylist(), ambiguous_below)
                 yield part.filter(pa.array((np.array(lang) != "und") & ~close))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(frugal(run), docs.schema)
