@@ -56,6 +56,20 @@ def _angles(x: np.ndarray, c: np.ndarray) -> np.ndarray:
     return np.arccos(np.clip(unit(x) @ unit(c).T, -1, 1))
 
 
+def paired(metric: str, x: np.ndarray, c: np.ndarray) -> np.ndarray:
+    """Distances of the rows of `x` to the rows of `c`, one by one, or to the single row `c`."""
+    gap = x - c
+    if metric == "euclidean":
+        return np.sqrt(np.einsum("ij,ij->i", gap, gap))
+    if metric == "manhattan":
+        return np.abs(gap).sum(1)
+    if metric == "chebyshev":
+        return np.abs(gap).max(1)
+    if metric == "hamming":
+        return (gap != 0).sum(1)
+    raise ValueError(f"no such metric: {metric}; squared or cosine gaps are not metrics")
+
+
 def block(metric: str, x: np.ndarray, c: np.ndarray) -> np.ndarray:
     """Distances of all rows of `x` to all rows of `c`; `matrix`: the first coordinate is an index, the rest its row of distances."""
     if metric == "matrix":
@@ -64,15 +78,5 @@ def block(metric: str, x: np.ndarray, c: np.ndarray) -> np.ndarray:
         return _angles(x, c)
     out = np.empty((len(x), len(c)))
     for j, row in enumerate(c):
-        gap = x - row
-        if metric == "euclidean":
-            out[:, j] = np.sqrt(np.einsum("ij,ij->i", gap, gap))
-        elif metric == "manhattan":
-            out[:, j] = np.abs(gap).sum(1)
-        elif metric == "chebyshev":
-            out[:, j] = np.abs(gap).max(1)
-        elif metric == "hamming":
-            out[:, j] = (gap != 0).sum(1)
-        else:
-            raise ValueError(f"no such metric: {metric}; squared or cosine gaps are not metrics")
+        out[:, j] = paired(metric, x, row)
     return out

@@ -16,6 +16,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -24,6 +25,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from equicenter.functions.metrics import block
+from equicenter.operators import cells
 from equicenter.operators.traversal import matrix
 from equicenter.plans import scratch
 
@@ -62,14 +64,8 @@ def greedy(x: np.ndarray, order: np.ndarray, known: np.ndarray, reach: float, me
     """Rows that open centers, in order, given known centers; stops at `most` of them."""
     if not len(x):
         return []
-    near = block(metric, x, known).min(1) if len(known) else np.full(len(x), np.inf)
-    rows = order[near[order] > reach]
-    opened: list[int] = []
-    while len(rows) and len(opened) < most:
-        first = int(rows[0])
-        opened.append(first)
-        rows = rows[block(metric, x[rows], x[[first]])[:, 0] > reach]
-    return opened
+    rows = order[cells.earliest(x, known, reach, metric)[order] == len(known)]
+    return [int(r) for r in rows[cells.spread_out(x[rows], reach, metric, most)]] if len(rows) and most > 0 else []
 
 
 def ordered_chunks(points: DataFrame, chunks: int) -> DataFrame:
@@ -135,24 +131,28 @@ def continued_pass(chunked: DataFrame, states: list[State], k: int, metric: str
 
 def accept(s: State, rows: list, k: int, metric: str) -> None:
     """Take candidates segment by segment up to the first that is covered by one taken in this round from an earlier segment."""
-    taken: list[tuple[tuple[int, int], list[float]]] = []
-    for r in rows:
-        segment = (r["begin_seq"], r["begin_id"])
-        before = np.array([v for c, v in taken if c != segment], float)
-        if len(before) and (block(metric, np.array([r["vec"]], float), before) <= 2 * s.guess).any():
+    taken: list[list[float]] = []
+    for _, own in groupby(rows, key=lambda r: (r["begin_seq"], r["begin_id"])):
+        own = list(own)
+        x = np.array([r["vec"] for r in own], float)
+        before = np.array(taken, float)
+        covered = np.flatnonzero(cells.earliest(x, before, 2 * s.guess, metric) < len(before))
+        for r in own[: covered[0]] if len(covered) else own:
+            if len(s.ids) >= k:
+                s.alive = False
+                return
+            taken.append(r["vec"])
+            s.seq.append(r["seq"])
+            s.ids.append(r["id"])
+            s.vec.append(r["vec"])
+        if len(covered):
             return
-        if len(s.ids) >= k:
-            s.alive = False
-            return
-        taken.append((segment, r["vec"]))
-        s.seq.append(r["seq"])
-        s.ids.append(r["id"])
-        s.vec.append(r["vec"])
     s.done = True
 
 
 def earliest_center(x: np.ndarray, centers: np.ndarray, reach: float, metric: str) -> np.ndarray:
-    return (block(metric, x, centers) <= reach).argmax(1)
+    rep = cells.earliest(x, centers, reach, metric)
+    return np.where(rep < len(centers), rep, 0)
 
 
 COUNTS = "guess_ix int, rep_ix int, group string, weight long"
