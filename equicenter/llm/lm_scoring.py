@@ -24,6 +24,7 @@ import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -137,43 +138,39 @@ class Encoded:
     rare: list[tuple[int, int, int]]  # text, hash, how often
 
 
-def encode(v: Vocabulary, texts: list[str | None]) -> Encoded:
-    get, size = v.index.get, v.dict_size
-    ids, found, text_of_rare, rare = [], [], [], Counter()
-    lengths = np.empty(len(texts), np.int64)
-    for i, text in enumerate(texts):
-        ws = words(text)
-        own = np.fromiter((get(w, -1) for w in ws), np.int64, len(ws))
-        lengths[i] = len(ws)
-        ids.append(own)
-        miss = np.flatnonzero(own < 0)
-        found += [ws[k] for k in miss]
-        text_of_rare.append(np.full(len(miss), i))
-    ids = np.concatenate(ids) if ids else np.empty(0, np.int64)
+def encode(v: Vocabulary, texts: list[str | None], counted: bool = True) -> Encoded:
+    """`counted` False: classes and places only, as training needs them."""
+    split = [words(text) for text in texts]
+    lengths = np.fromiter(map(len, split), np.int64, len(split))
+    every = list(chain.from_iterable(split))
+    ids = np.fromiter(map(v.index.get, every, repeat(-1)), np.int64, len(every))
+    miss = np.flatnonzero(ids < 0)
+    found = [every[k] for k in miss.tolist()]
     total = len(ids) + len(texts)
-    first = np.cumsum(lengths + 1) - lengths - 1
     text = np.repeat(np.arange(len(texts)), lengths + 1)
     at_word = np.ones(total, bool)
-    at_word[first + lengths] = False  # the ends
-    count, group, classes = np.full(total, float(v.ends)), np.full(total, -1), np.zeros(total, np.int64)
-    own_count, own_class = np.full(len(ids), -1.0), np.empty(len(ids), np.int64)
-    in_dict = ids >= 0
-    own_count[in_dict] = v.counts[ids[in_dict]]
-    own_class[in_dict] = v.classes[ids[in_dict]]
-    miss = np.flatnonzero(~in_dict)
+    at_word[np.cumsum(lengths + 1) - 1] = False  # the ends
+    own_class = v.classes[ids] if v.dict_size else np.empty(len(ids), np.int64)
+    own_class[miss] = 1 + TOPS + np.fromiter(map(zlib.crc32, [w[:2] for w in found]), np.int64, len(found)) % GROUPS
+    classes = np.zeros(total, np.int64)
+    classes[at_word] = own_class
+    places = np.arange(total) + ORDER * (text + 1)
+    padded = np.zeros(total + ORDER * len(texts), np.int64)
+    padded[places] = classes
+    if not counted:
+        return Encoded(padded, places, text, np.empty(0), np.empty(0, np.int64), [])
+    rare: Counter = Counter()
+    own_count = v.counts[ids] if len(v.counts) else np.empty(len(ids))
     if len(miss):
         hashes = np.fromiter(map(_hash, found), np.uint64, len(found)).view(np.int64)
-        own_class[miss] = 1 + TOPS + np.fromiter(map(group_of, found), np.int64, len(found))
         slot = np.minimum(np.searchsorted(v.hashes, hashes), max(0, len(v.hashes) - 1))
         hit = v.hashes[slot] == hashes if len(v.hashes) else np.zeros(len(miss), bool)
-        own_count[miss[hit]] = v.counts[size + slot[hit]]
-        owner = np.concatenate(text_of_rare)[~hit]
+        own_count[miss] = -1.0
+        own_count[miss[hit]] = v.counts[v.dict_size + slot[hit]]
+        owner = text[at_word][miss[~hit]]
         rare = Counter(zip(owner.tolist(), hashes[~hit].tolist()))
-    own_group = np.where(own_class > TOPS, own_class - 1 - TOPS, -1)
-    count[at_word], group[at_word], classes[at_word] = own_count, own_group, own_class
-    places = np.arange(total) + ORDER * (text + 1)
-    padded = np.zeros(total + ORDER * len(texts), np.int64)
-    padded[places] = classes
+    count, group = np.full(total, float(v.ends)), np.full(total, -1)
+    count[at_word], group[at_word] = own_count, np.where(own_class > TOPS, own_class - 1 - TOPS, -1)
     return Encoded(padded, places, text, count, group, [(t, h, n) for (t, h), n in rare.items()])
 
 
@@ -202,7 +199,11 @@ class Net:
         return [e_classes[places - 1 - j] for j in range(ORDER)]
 
     def hidden(self, before: list[np.ndarray]) -> np.ndarray:
-        return sum(self.context[b] * self.scale[j] for j, b in enumerate(before))
+        scaled = self.context * self.scale[:, None]  # per position
+        out = scaled[0][before[0]]
+        for j in range(1, ORDER):
+            out += scaled[j][before[j]]
+        return out
 
     def learn(self, classes: np.ndarray, places: np.ndarray, rng: np.random.Generator, batch: int = 2048, rate: float = 0.1) -> None:
         """One pass of noise-contrastive estimation with AdaGrad; each batch shares its noise samples."""
@@ -212,38 +213,48 @@ class Net:
             noise = rng.choice(CLASSES, NOISE, p=self.noise)
             h = self.hidden(before)
             tv, nv = self.target[target], self.target[noise]
-            real = (h * tv).sum(1) + self.bias[target] - self.log_noise[target]
-            fake = h @ nv.T + self.bias[noise] - self.log_noise[noise]
-            up = 1 / (1 + np.exp(np.clip(real, -30, 30)))  # how far the real token is from being told apart
-            down = -1 / (1 + np.exp(np.clip(-fake, -30, 30)))
+            real = np.einsum("ij,ij->i", h, tv) + (self.bias - self.log_noise)[target]
+            fake = h @ nv.T + (self.bias - self.log_noise)[noise]
+            with np.errstate(over="ignore"):  # 1 / inf is the 0 wanted
+                up = 1 / (1 + np.exp(real))  # how far the real token is from being told apart
+                down = -1 / (1 + np.exp(-fake))
             gh = up[:, None] * tv + down @ nv
             g_target = summed(target, up[:, None] * h)
             np.add.at(g_target, noise, down.T @ h)
             g_bias = np.bincount(target, up, CLASSES) + np.bincount(noise, down.sum(0), CLASSES)
-            g_context = summed(np.concatenate(before), np.concatenate([gh * s for s in self.scale]))
-            g_scale = np.stack([(gh * self.context[b]).sum(0) for b in before])
+            at_class = np.stack([summed(b, gh) for b in before])  # per position and class
+            g_context = (at_class * self.scale[:, None]).sum(0)
+            g_scale = (at_class * self.context).sum(1)
             for x, g, sq in zip(self.parameters(), (g_context, g_scale, g_target, g_bias), self.squares):
                 g = (g / len(where)).astype(np.float32)
                 sq += g * g * 100
                 x += rate * g * 10 / np.sqrt(sq)
 
-    def log10(self, classes: np.ndarray, places: np.ndarray) -> np.ndarray:
-        """Normalised log10 probability of each token's class."""
+    def log10(self, classes: np.ndarray, places: np.ndarray, rows: int = 1024) -> np.ndarray:
+        """Normalised log10 probability of each token's class. `rows` at once, whose scores stay in a core's cache."""
         out = np.empty(len(places))
-        targets = np.ascontiguousarray(self.target.T)
-        for at in range(0, len(places), 4096):
-            where = places[at : at + 4096]
-            logits = self.hidden(self.before(classes, where)) @ targets
-            logits += self.bias
-            logits -= logits.max(1, keepdims=True)
-            own = logits[np.arange(len(where)), classes[where]]
-            np.exp(logits, out=logits)
-            out[at : at + 4096] = (own - np.log(logits.sum(1))) / LN10
+        targets = np.concatenate([self.target, self.bias[:, None]], axis=1).T.copy()
+        for at in range(0, len(places), rows):
+            where = places[at : at + rows]
+            h = np.ones((len(where), DIM + 1), np.float32)
+            h[:, :DIM] = self.hidden(self.before(classes, where))
+            scores = h @ targets
+            own = scores[np.arange(len(where)), classes[where]]
+            with np.errstate(over="ignore"):
+                total = np.exp(scores).sum(1)
+            far = np.flatnonzero(~((total > 1e-30) & (total < 1e30)))  # beyond single precision: from the largest score on
+            log_total = np.log(np.where(total > 0, total, 1))
+            if len(far):
+                top = scores[far].max(1)
+                log_total[far] = top + np.log(np.exp(scores[far] - top[:, None]).sum(1))
+            out[at : at + rows] = (own - log_total) / LN10
         return out
 
 
 def summed(index: np.ndarray, rows: np.ndarray) -> np.ndarray:
-    return np.stack([np.bincount(index, rows[:, j], CLASSES) for j in range(rows.shape[1])], axis=1)
+    """Sums of the rows by class."""
+    at = (index[:, None] * DIM + np.arange(DIM)).ravel()
+    return np.bincount(at, rows.ravel(), CLASSES * DIM).reshape(CLASSES, DIM)
 
 
 def runs(batches: Iterator[pa.RecordBatch], most_bytes: int = 1 << 20) -> Iterator[tuple[list, list]]:
@@ -268,7 +279,7 @@ def train(docs: DataFrame, v: Vocabulary, known) -> Net:
     first = brief.select(F.col("doc_id").alias("d")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(WARM_DOCUMENTS)
     sample = brief.join(F.broadcast(first), F.col("doc_id") == F.col("d"), "left_semi").select("doc_id", "text").limit(WARM_DOCUMENTS).collect()
     net, rng = Net(v.class_counts), np.random.default_rng(11)
-    e = encode(v, [r["text"] for r in sorted(sample, key=lambda r: (str(r["doc_id"]), r["text"] or ""))])
+    e = encode(v, [r["text"] for r in sorted(sample, key=lambda r: (str(r["doc_id"]), r["text"] or ""))], counted=False)
     for _ in range(max(3, min(60, 300_000 // max(1, len(e.places))))):  # a small sample is gone over more often
         net.learn(e.classes, e.places, rng, batch=256)
     start = docs.sparkSession.sparkContext.broadcast(net.flat())
@@ -279,7 +290,7 @@ def train(docs: DataFrame, v: Vocabulary, known) -> Net:
             v.prepare()
         net, rng, n = Net(v.class_counts, start.value), np.random.default_rng(5), 0
         for _, texts in runs(batches):
-            e = encode(v, texts)
+            e = encode(v, texts, counted=False)
             net.learn(e.classes, e.places, rng)
             n += len(e.places)
         flat = net.flat()
