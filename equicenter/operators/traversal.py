@@ -147,6 +147,25 @@ def with_nearest(points: DataFrame, centers: np.ndarray, metric: str, known: boo
     return points.select(*columns).mapInArrow(run, NEAREST)
 
 
+def farthest_rows(points: DataFrame, centers: np.ndarray, metric: str, known: bool) -> DataFrame:
+    """Per batch the row farthest from its nearest center (ties: smallest id), so that no other comes back from Python; `known`: a distance
+    at hand counts too."""
+    given = points.sparkSession.sparkContext.broadcast(centers)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                best = block(metric, matrix(batch.column(1)), given.value).min(1)
+                if known:
+                    best = np.minimum(best, batch.column(2).to_numpy())
+                ids = batch.column(0).to_numpy()
+                most = np.flatnonzero(best == best.max())
+                top = int(most[ids[most].argmin()])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(top, 1), batch.column(1).slice(top, 1), pa.array(best[[top]])], names=["id", "vec", "distance"])
+
+    return points.select("id", "vec", *(["distance"] if known else [])).mapInArrow(run, "id long, vec array<double>, distance double")
+
+
 def farthest_first(points: DataFrame, k: int, metric: str = "euclidean", every: int = 8) -> Centers:
     """The traversal over a whole table: per center one job that finds the farthest point (ties: smallest id).
 
@@ -156,10 +175,11 @@ def farthest_first(points: DataFrame, k: int, metric: str = "euclidean", every:
         return Centers(np.empty(0, np.int64), np.empty((0, 0)), 0.0, np.empty(0))
     ids, vecs, radii, state, written = [first["id"]], [first["vec"]], [], points.select("id", "vec", "group"), 0
     while True:
-        far = with_nearest(state, np.array(vecs[written:], float), metric, written > 0, written)
         if len(vecs) - written >= every:
-            state, written = scratch.keep(far, "nearest"), len(vecs)
+            state, written = scratch.keep(with_nearest(state, np.array(vecs[written:], float), metric, written > 0, written), "nearest"), len(vecs)
             far = state
+        else:
+            far = farthest_rows(state, np.array(vecs[written:], float), metric, written > 0)
         top = far.agg(F.max_by(F.struct("id", "vec", "distance"), F.struct("distance", -F.col("id"))).alias("p")).first()["p"]
         radii.append(top["distance"])
         if len(ids) >= k or top["distance"] == 0:

@@ -66,3 +66,13 @@ def test_pass_of_many_centers_equals_the_order_of_the_stream(spark):
     states, _ = ladder.threshold_pass(ladder.ordered_chunks(frame, 6), np.array([60.0]), 4000)
     assert states[0].done and states[0].ids == plain(x, [], 120.0, "euclidean")
     assert len(states[0].ids) > 2 * cells.MANY
+
+
+def test_only_the_farthest_rows_come_back(spark):
+    """Of ties the smallest id; distances at hand count."""
+    from equicenter.operators import traversal
+
+    rows = [(9, [0.0, 5.0], 9.0), (4, [5.0, 0.0], 9.0), (2, [7.0, 0.0], 1.0), (6, [0.0, 0.0], 0.0)]
+    frame = spark.createDataFrame(rows, "id long, vec array<double>, distance double").coalesce(1)
+    found = [traversal.farthest_rows(frame, np.zeros((1, 2)), "euclidean", known).collect() for known in (False, True)]
+    assert [[(r["id"], r["distance"]) for r in f] for f in found] == [[(2, 7.0)], [(4, 5.0)]]
